@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from closedstream.llm import language, mixing, orc_tokens, quality, suffix_dedup, toxicity
+from closedstream.llm import decontaminate, language, licenses, mixing, near_dedup, neighbours, orc_tokens, quality, suffix_dedup, toxicity
 from closedstream.llm.common import importable
 
 
@@ -43,5 +43,22 @@ def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
-QUERIES = {f.__name__: f for f in (op1_suffix_dedup, op2_quality, op4_orc_tokens, op6_mixing, op7_language, op8_toxicity)}
+def op3_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(table(spark, sf_dir, "documents")).drop("coverage")
+
+
+def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Contaminated documents only: one row for each of them and each item found in it."""
+    return decontaminate.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("tiles")
+
+
+def op9_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.nearest(table(spark, sf_dir, "embeddings"))
+
+
+def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.deduplicated(table(spark, sf_dir, "documents")).drop("class_id")
+
+
+QUERIES = {f.__name__: f for f in (op1_suffix_dedup, op2_quality, op3_licenses, op4_orc_tokens, op5_decontaminate, op6_mixing, op7_language, op8_toxicity, op9_neighbours, op10_near_dedup)}
 ORACLES = {"op6_mixing": f"SELECT doc_id, size, source_size, round(target, 4) AS target, taken FROM ({mixing.ORACLE})"}
