@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from closedstream.llm.common import need, staged
 
-DEGREE, REVERSE, ROUNDS, BLOCK, PIVOTS, STEPS, BEAM, EXPAND = 14, 8, 3, 1500, 512, 3, 40, 10
+DEGREE, REVERSE, ROUNDS, BLOCK, PIVOTS, STEPS, BEAM, EXPAND = 20, 12, 1, 12000, 512, 3, 80, 20
 
 
 def valid(df: DataFrame) -> DataFrame:
@@ -51,10 +51,13 @@ def _nearest(x: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
     n = len(x)
     k = min(k, n - 1)
     norm = (x * x).sum(axis=1)
-    d = norm[:, None] + norm[None] - 2 * (x @ x.T)
-    np.fill_diagonal(d, np.inf)
-    near = np.argpartition(d, k - 1, axis=1)[:, :k]
-    return near, np.maximum(np.take_along_axis(d, near, axis=1), 0)
+    near, far = np.empty((n, k), np.int64), np.empty((n, k), np.float32)
+    for i in range(0, n, 1024):  # a band of rows at a time
+        d = norm[i : i + 1024, None] + norm[None] - 2 * (x[i : i + 1024] @ x.T)
+        d[np.arange(len(d)), np.arange(i, i + len(d))] = np.inf
+        near[i : i + 1024] = np.argpartition(d, k - 1, axis=1)[:, :k]
+        far[i : i + 1024] = np.maximum(np.take_along_axis(d, near[i : i + 1024], axis=1), 0)
+    return near, far
 
 
 def _block(degree: int):
@@ -93,7 +96,7 @@ def _meet(degree: int):
                 ids = np.array([m["id"] for m in members])
                 x = np.stack([m["d"] for m in members]).astype(np.float32)
                 worst = np.array([m["worst"] for m in members])
-                near, d = _nearest(x, min(degree, 8))
+                near, d = _nearest(x, degree)
                 good = d < worst[:, None]
                 row = np.repeat(np.arange(len(ids)), near.shape[1]).reshape(near.shape)[good]
                 us.append(ids[row])
@@ -105,12 +108,12 @@ def _meet(degree: int):
     return run
 
 
-def start(nodes: DataFrame, degree: int, pivots: int = PIVOTS, block: int = BLOCK, turns: int = 2) -> DataFrame:
+def start(nodes: DataFrame, degree: int, pivots: int = PIVOTS, block: int = BLOCK, turns: int = 5) -> DataFrame:
     """The first graph, from ``turns`` assignments to pivots."""
     out = None
     total = nodes.count()
     for turn in range(turns):
-        m = max(1, min(pivots, total // (block // 2)))
+        m = max(1, min(pivots, total // (2 * block // 3)))
         chosen = nodes.orderBy(F.xxhash64("id", F.lit(turn))).limit(m).collect() if total else []  # a bounded sample
         centres = nodes.sparkSession.sparkContext.broadcast(np.array([r.d for r in chosen], np.float32))
 
