@@ -39,10 +39,11 @@ class AdaptiveWindow:
     straddle: bool = True
     levels: list[list[Bucket]] = field(default_factory=list)  # by level, oldest first
 
-    def add(self, x: float, weight: float = 1) -> bool:
+    def add(self, x: float, weight: float = 1, bits: bool = False) -> bool:
+        """One observation, or the mean of ``weight`` of them; ``bits``: they were zeros and ones, so their spread is known."""
         if not self.levels:
             self.levels.append([])
-        self.levels[0].append(Bucket(weight, x * weight, 0.0))
+        self.levels[0].append(Bucket(weight, x * weight, weight * x * (1 - x) if bits else 0.0))
         i = 0
         while len(self.levels[i]) > self.max_buckets:
             a, b = self.levels[i][:2]

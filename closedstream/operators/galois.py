@@ -54,9 +54,9 @@ def is_closed(txns: DataFrame, kind: str, pattern: P.Code) -> bool:
     return bool(got) and not any(c != pattern and P.contains(kind, c, pattern) for c in got)
 
 
-def closure_union(kind: str, a: list[P.Code], b: list[P.Code]) -> frozenset[P.Code]:
-    """Closure over a union of datasets from the closures over each (an empty one leaves the other)."""
-    if not a or not b:
-        return frozenset(a or b)
+def closure_union(kind: str, a: list[P.Code] | None, b: list[P.Code] | None) -> frozenset[P.Code]:
+    """Closure over a union of datasets from the closures over each; None: no transaction on that side contains the pattern."""
+    if a is None or b is None:
+        return frozenset(b if a is None else a)
     below = frozenset(t for x in a for y in b for c in P.common(kind, x, y) for t in P.subpatterns(kind, c))
     return P.maximal(kind, below)

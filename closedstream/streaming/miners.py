@@ -141,7 +141,6 @@ class AdaptiveClosedMiner:
                     total[c] = total.get(c, 0) + w
             self.lattice.drop(list(total.items()))
             self.detector.cap = max(1.0, float(len(self.lattice)))
-            self.detector.window.levels = [[b for b in level] for level in self.detector.window.levels]
         self.current = self.lattice.closed
         return changed
 
@@ -154,7 +153,7 @@ class AdaptiveClosedMiner:
         for t in self.lattice.closed:
             d = self.own.setdefault(t, AdaptiveWindow(self.delta, cut="bucket"))
             before = d.mean
-            cut = d.add(hits.get(t, 0) / max(1, n), n)
+            cut = d.add(hits.get(t, 0) / max(1, n), n, bits=True)
             changed |= cut and d.mean < before
             relative[t] = d.mean
         width = max((d.width for d in self.own.values()), default=0)
