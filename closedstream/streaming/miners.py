@@ -149,22 +149,14 @@ class AdaptiveClosedMiner:
         for c, w in shapes:
             for t in P.subpatterns(self.kind, c, self.max_size):
                 hits[t] = hits.get(t, 0) + w
-        changed, relative = False, {}
+        changed, support = False, {}
         for t in self.lattice.closed:
             d = self.own.setdefault(t, AdaptiveWindow(self.delta, cut="bucket"))
             before = d.mean
-            cut = d.add(hits.get(t, 0) / max(1, n), n, bits=True)
-            changed |= cut and d.mean < before
-            relative[t] = d.mean
-        width = max((d.width for d in self.own.values()), default=0)
-        # Frequent: its own window holds min_sup; closed: no larger pattern of the same relative support.
-        alive = {t: r for t, r in relative.items() if r * self.own[t].width >= self.min_sup - 1e-6}
-        above: dict[P.Code, float] = {}
-        for c, r in alive.items():
-            for t in P.subpatterns(self.kind, c, self.max_size):
-                if t != c:
-                    above[t] = max(above.get(t, 0.0), r)
-        self.current = {t: max(1, round(r * width)) for t, r in alive.items() if above.get(t, -1.0) < r - 1e-9}
+            changed |= d.add(hits.get(t, 0) / max(1, n), n, bits=True) and d.mean < before
+            support[t] = round(d.mean * d.width)  # what the pattern's own window holds
+        alive = {t: s for t, s in support.items() if s >= self.min_sup}
+        self.current = lattice.tidy(self.kind, alive, self.max_size)
         return changed
 
     def width(self) -> float:
