@@ -6,8 +6,10 @@ their minimum hashes are chosen, and a class goes to the child of each value. Tw
 child with probability s for each choice, so pairs at 0.75 go on in 1.5 common children on average and are not lost
 with depth. A node of at most ``SMALL`` classes is compared exhaustively. A larger one compares all its members with
 one pivot and branches again; since only connected components are asked for, members linked with the pivot need no
-links among themselves. After the first components are known, members of large nodes that still stand outside the
-node's largest component are compared with all members of other components that their signatures allow.
+links among themselves. Texts that only share a passage part ways within a few levels; what is still large at the last
+one is mostly near-copies, whose links need not go through a pivot. So once the first components are known, leaves
+that hold several of them are compared exhaustively on full sets, in pairs of blocks of at most ``BLOCK`` classes: one
+leaf a tree for each class (the one of its first choices), and only links that join components are written.
 
 Candidates are confirmed on full shingle sets, and components follow from repeated minimum labels with pointer jumps.
 A pair at 0.75 is missed by one root level with probability 0.25 ** 2, so by ``TREES`` trees with 0.25 ** (2 * TREES).
@@ -27,7 +29,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from closedstream.llm.common import U, mix, need, shingle_set, slices, staged, unstage, word_hashes
 
-SHINGLE, PERCENT, COORDS, TREES, DEPTH, SMALL = 5, 75, 32, 6, 3, 16
+SHINGLE, PERCENT, COORDS, TREES, DEPTH, SMALL, BLOCK = 5, 75, 32, 6, 3, 16, 800
 _MULTIPLIERS = mix(np.arange(1, COORDS + 1, dtype=U) * U(0x2545F4914F6CDD1D)) | U(1)
 #: Signatures of a pair at 0.75 agree in fewer of 32 places with probability below 1e-5.
 AGREE = 13
@@ -57,28 +59,28 @@ def signatures(docs: DataFrame) -> DataFrame:
 
 
 def _children(rows: DataFrame, level: int) -> DataFrame:
-    """Rows (id, tree, path) with sig: each goes to the children of two coordinates, which differ by tree and level."""
-    choice = lambda k: F.pmod(F.col("tree") * 5 + level * 2 + k + F.floor(F.col("tree") / 6) * 3, F.lit(COORDS)).cast("int")
-    pick = F.explode(F.array(*[F.struct(choice(k).alias("c"), F.element_at("sig", choice(k) + 1).alias("v")) for k in range(2)]))
-    return rows.withColumn("x", pick).select("id", "tree", F.xxhash64("path", "x.c", "x.v").alias("path"))
+    """Rows (id, tree, path, spine) with sig: each goes to the children of two coordinates, which differ by tree and level."""
+    choice = lambda k: F.pmod(F.col("tree") * 5 + level * 2 + k, F.lit(COORDS)).cast("int")
+    pick = F.explode(F.array(*[F.struct(choice(k).alias("c"), F.element_at("sig", choice(k) + 1).alias("v"), F.lit(k).alias("k")) for k in range(2)]))
+    return rows.withColumn("x", pick).select("id", "tree", F.xxhash64("path", "x.c", "x.v").alias("path"), (F.col("spine") & (F.col("x.k") == 0)).alias("spine"))
 
 
-def nodes(classes: DataFrame, trees: int = TREES, depth: int = DEPTH, small: int = SMALL) -> tuple[DataFrame, DataFrame]:
-    """Members (id, path) of small nodes, and members (id, path, pivot) of large ones, over all trees and levels."""
-    rows = classes.select("id", "sig", F.explode(F.sequence(F.lit(0), F.lit(trees - 1))).alias("tree")).withColumn("path", F.col("tree").cast("long"))
-    few = many = None
+def nodes(classes: DataFrame, trees: int = TREES, depth: int = DEPTH, small: int = SMALL) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Over all trees and levels: members (id, path) of small nodes, members (id, path, pivot) of large ones, and of those that are leaves."""
+    rows = classes.select("id", "sig", F.explode(F.sequence(F.lit(0), F.lit(trees - 1))).alias("tree")).withColumn("path", F.col("tree").cast("long")).withColumn("spine", F.lit(True))
+    few = many = leaves = None
     for level in range(depth):
         here = _children(rows, level)
         size = here.groupBy("path").agg(F.count(F.lit(1)).alias("size"), F.min(F.struct(F.xxhash64("id", "path").alias("h"), "id")).alias("p")).filter("size > 1")
-        here = staged(here.join(size, "path").select("id", "tree", "path", "size", F.col("p.id").alias("pivot")), "path-nodes")
+        here = staged(here.join(size, "path").select("id", "tree", "path", "spine", "size", F.col("p.id").alias("pivot")), "path-nodes")
         a, b = here.filter(F.col("size") <= small).select("id", "path"), here.filter(F.col("size") > small)
         few = a if few is None else few.unionByName(a)
         c = b.select("id", "path", "pivot")
-        many = c if many is None else many.unionByName(c)
+        many, leaves = c if many is None else many.unionByName(c), b.filter("spine").select("id", "path")
         if b.isEmpty():
             break
-        rows = b.select("id", "tree", "path").join(classes.select("id", "sig"), "id")
-    return few, many
+        rows = b.select("id", "tree", "path", "spine").join(classes.select("id", "sig"), "id")
+    return few, many, leaves
 
 
 def plausible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
@@ -121,6 +123,61 @@ def confirmed(pairs: DataFrame, docs: DataFrame) -> DataFrame:
     return out
 
 
+def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for rows, data, offsets in slices(batches):
+        words, _, _, first = word_hashes(data, offsets)
+        sets = [shingle_set(words[first[i] : first[i + 1]], SHINGLE).tobytes() for i in range(rows.num_rows)]
+        yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(sets, pa.binary())], ["id", "shingles"])
+
+
+def joining(ids: np.ndarray, label: np.ndarray, sets: list[np.ndarray], columns: int = 2048) -> list[tuple[int, int]]:
+    """Links among some sets that join different labels: a spanning forest of them. Intersections come from products of
+    indicator matrices over the shingles that at least two sets have, some columns at a time."""
+    n, size = len(ids), np.array([len(x) for x in sets])
+    flat, owner = np.concatenate(sets), np.repeat(np.arange(n), size)
+    _, column, count = np.unique(flat, return_inverse=True, return_counts=True)
+    keep = count[column] > 1
+    number = np.cumsum(count > 1) - 1
+    column, owner = number[column[keep]], owner[keep]
+    order = np.argsort(column, kind="stable")
+    column, owner = column[order], owner[order]
+    both = np.zeros((n, n), np.float32)
+    for lo in range(0, int(column[-1]) + 1 if len(column) else 0, columns):
+        a, b = np.searchsorted(column, (lo, lo + columns))
+        x = np.zeros((n, columns), np.float32)
+        x[owner[a:b], column[a:b] - lo] = 1
+        both += x @ x.T
+    near = 100 * both >= PERCENT * (size[:, None] + size[None] - both)
+    out, label = [], label.copy()
+    for i in range(n):
+        js = np.flatnonzero(near[i] & (label != label[i]))
+        for j in js:
+            if label[j] != label[i]:
+                out.append((int(ids[i]), int(ids[j])))
+                label[label == label[j]] = label[i]
+    return out
+
+
+def exhaustive(members: DataFrame, docs: DataFrame) -> DataFrame:
+    """Links that join components within large leaves (path, id, component, blocks)."""
+    import pandas as pd
+
+    wanted = members.select(F.col("id").alias("doc_id")).distinct()
+    texts = need(docs, "doc_id", "text").join(wanted, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"))
+    sets = staged(texts.mapInArrow(_sets, "id long, shingles binary"), "near-sets")
+    m = members.withColumn("b", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    m = m.select("path", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "id", "component").join(sets, "id")
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        label = pdf["component"].to_numpy()
+        found = joining(pdf["id"].to_numpy(), label, [np.frombuffer(x, U) for x in pdf["shingles"]]) if len(set(label)) > 1 else []
+        return pd.DataFrame(found, columns=["a", "b"])
+
+    out = staged(m.groupBy("path", "i", "j").applyInPandas(run, "a long, b long"), "near-links")
+    unstage(sets)
+    return out
+
+
 def components(links: DataFrame) -> DataFrame:
     """id, component (least id reachable) for every id that a link names."""
     both = staged(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "near-both")
@@ -143,19 +200,16 @@ def links_and_classes(docs: DataFrame, trees: int = TREES, depth: int = DEPTH, s
     key = ["n_shingles", "k1", "k2"]
     groups = sigs.filter("n_shingles > 0").groupBy(*key).agg(F.min(F.struct("doc_id", "sig")).alias("r"))
     classes = staged(groups.select(*key, F.col("r.doc_id").alias("id"), F.col("r.sig").alias("sig")).filter("id is not null"), "near-classes")
-    few, many = nodes(classes, trees, depth, small)
+    few, many, leaves = nodes(classes, trees, depth, small)
     members = few.groupBy("path").agg(F.sort_array(F.collect_list("id")).alias("ids"))  # at most ``small`` each
     pairs = members.select(F.explode("ids").alias("a"), "ids").select("a", F.explode("ids").alias("b")).filter("a < b")
     links = confirmed(staged(plausible(pairs.unionByName(many.select(F.col("id").alias("a"), F.col("pivot").alias("b"))), classes), "near-pairs"), docs)
     label = components(links)
-    # What is left: members of large nodes outside the node's largest component.
-    m = many.join(label, "id", "left").select("path", "id", F.coalesce("component", "id").alias("component"))
-    most = m.groupBy("path", "component").agg(F.count(F.lit(1)).alias("n")).groupBy("path").agg(F.max(F.struct("n", "component")).alias("top"), F.count(F.lit(1)).alias("parts")).filter("parts > 1")
-    odd = m.join(most, "path").filter("component <> top.component").select("path", F.col("id").alias("a"), F.col("component").alias("ca"))
-    rest = odd.join(m.withColumnRenamed("id", "b"), "path").filter("ca <> component").select("a", "b")
-    rest = staged(plausible(rest, classes), "near-rest")
-    if not rest.isEmpty():
-        links = links.unionByName(confirmed(rest, docs))
+    m = leaves.join(label, "id", "left").select("path", "id", F.coalesce("component", "id").alias("component"))
+    open_ = m.groupBy("path").agg(F.count(F.lit(1)).alias("n"), F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo <> hi").select("path", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
+    m = staged(m.join(open_, "path"), "near-leaves")
+    if not m.isEmpty():
+        links = links.unionByName(exhaustive(m, docs))
     return sigs.join(classes.drop("sig"), key, "left").select("doc_id", "n_shingles", F.coalesce("id", "doc_id").alias("class_id")), links
 
 
