@@ -89,7 +89,8 @@ def matches(docs: DataFrame, items: DataFrame, seed: int = SEED, cover: float =
                 hit, doc, item, place = hit[order], doc[order], item[order], x.place[entry][order]
                 cut = np.flatnonzero(np.concatenate([[True], (np.diff(doc) != 0) | (np.diff(item) != 0)])) if len(doc) else np.zeros(0, np.int64)
                 ids, out = rows.column(0).to_pylist(), []
-                for a, b in zip(cut, [*cut[1:], len(doc)], strict=True):
+                bounds = np.append(cut, len(doc))
+                for a, b in zip(bounds[:-1], bounds[1:], strict=True):
                     size = int(x.words[item[a]])
                     got = tiles(hit[a:b] - first[doc[a]], place[a:b], size, seed)
                     share = sum(t[2] for t in got) / size
