@@ -4,8 +4,8 @@ A document's set is its distinct five-word shingles. Equal sets become one class
 group of copies is one row from there on. Classes then walk down independent trees: at each level of a tree two of
 their minimum hashes are chosen, and a class goes to the child of each value. Two classes of similarity s share a
 child with probability s for each choice, so pairs at 0.75 go on in 1.5 common children on average and are not lost
-with depth. A node of at most ``SMALL`` classes is compared exhaustively. A larger one compares all its members with
-one pivot and branches again; since only connected components are asked for, members linked with the pivot need no
+with depth. A node of at most ``SMALL`` classes is compared exhaustively. A larger one branches again, and those
+on the way of a tree's first choices compare all their members with one pivot; since only connected components are asked for, members linked with the pivot need no
 links among themselves. Texts that only share a passage part ways within a few levels; what is still large at the last
 one is mostly near-copies, whose links need not go through a pivot. So once the first components are known, leaves
 that hold several of them are compared exhaustively on full sets, in pairs of blocks of at most ``BLOCK`` classes: one
@@ -66,7 +66,8 @@ def _children(rows: DataFrame, level: int) -> DataFrame:
 
 
 def nodes(classes: DataFrame, trees: int = TREES, depth: int = DEPTH, small: int = SMALL) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Over all trees and levels: members (id, path) of small nodes, members (id, path, pivot) of large ones, and of those that are leaves."""
+    """Over all trees and levels: members (id, path) of small nodes, members (id, path, pivot) of the large ones on
+    the way of first choices, and of those of them that are leaves."""
     rows = classes.select("id", "sig", F.explode(F.sequence(F.lit(0), F.lit(trees - 1))).alias("tree")).withColumn("path", F.col("tree").cast("long")).withColumn("spine", F.lit(True))
     few = many = leaves = None
     for level in range(depth):
@@ -75,8 +76,8 @@ def nodes(classes: DataFrame, trees: int = TREES, depth: int = DEPTH, small: int
         here = staged(here.join(size, "path").select("id", "tree", "path", "spine", "size", F.col("p.id").alias("pivot")), "path-nodes")
         a, b = here.filter(F.col("size") <= small).select("id", "path"), here.filter(F.col("size") > small)
         few = a if few is None else few.unionByName(a)
-        c = b.select("id", "path", "pivot")
-        many, leaves = c if many is None else many.unionByName(c), b.filter("spine").select("id", "path")
+        c = b.filter("spine").select("id", "path", "pivot")
+        many, leaves = c if many is None else many.unionByName(c), c.select("id", "path")
         if b.isEmpty():
             break
         rows = b.select("id", "tree", "path", "spine").join(classes.select("id", "sig"), "id")
