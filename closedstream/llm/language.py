@@ -21,7 +21,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from closedstream.llm.common import crc_text, mix, need, prefix_sums, runs, slices, span_hash
+from closedstream.llm.common import U, crc_text, mix, need, powers, prefix_sums, runs, slices, span_hash
 
 SAMPLE, ROUNDS, WORDS, CACHE, UND = 1500, 4, 30_000, 400_000, "und"
 LONGEST = 40  # letters; a longer run is read in pieces of so many
@@ -29,6 +29,20 @@ _LETTERS = re.compile(r"[^\W\d_]+")
 _IN_WORD = np.array([0x61 <= i <= 0x7A or 0x41 <= i <= 0x5A or i >= 0x80 for i in range(256)])
 
 
+def _codes(words: list[str]) -> np.ndarray:
+    """Code points of words of one length."""
+    return np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(len(words), -1).astype(U)
+
+
+def _substrings(codes: np.ndarray, k: int) -> np.ndarray:
+    """A hash of each k code points in a row."""
+    n = codes.shape[1]
+    pw, inverse = powers(n + 1)
+    sums = np.zeros((len(codes), n + 1), U)
+    np.cumsum((codes + U(1)) * pw[:n], axis=1, out=sums[:, 1:])
+    return mix((sums[:, k:] - sums[:, :-k]) * inverse[: n - k + 1] + U(k))
+
+
 @dataclass
 class Pieces:
     languages: list[str]
@@ -37,6 +51,39 @@ class Pieces:
     longest: int
     cache: dict[int, np.ndarray] = field(default_factory=dict)
 
+    def __post_init__(self) -> None:
+        """Pieces as a sorted table of hashes, for looking up many substrings at once."""
+        names = list(self.logs)
+        h = np.concatenate([_substrings(_codes([n for n in names if len(n) == k]), k)[:, 0] for k in sorted({len(n) for n in names})]) if names else np.zeros(0, U)
+        by = [n for k in sorted({len(n) for n in names}) for n in names if len(n) == k]
+        order = np.argsort(h)
+        self.hashes = h[order]
+        self.table = np.exp(np.array([self.logs[by[i]] for i in order])).reshape(len(names), len(self.languages))
+
+    def forward_all(self, words: list[str]) -> np.ndarray:
+        """forward() of many words, those of one length together; sums of products, as words are short enough for doubles."""
+        out = np.zeros((len(words), len(self.languages)))
+        sizes = np.array([len(w) for w in words])
+        for n in np.unique(sizes):
+            at = np.flatnonzero(sizes == n)
+            codes = _codes([words[i] for i in at])
+            alpha = np.zeros((n + 1, len(at), len(self.languages)))
+            alpha[0] = 1
+            piece = []
+            for k in range(1, min(n, self.longest) + 1):
+                h = _substrings(codes, k)
+                i = np.minimum(np.searchsorted(self.hashes, h), max(0, len(self.hashes) - 1))
+                known = self.hashes[i] == h
+                p = np.where(known[:, :, None], self.table[i], np.exp(self.unseen) if k == 1 else 0.0)
+                piece.append((p, known.any(axis=0)))
+            for j in range(1, n + 1):
+                for k in range(1, min(j, self.longest) + 1):
+                    p, any_ = piece[k - 1]
+                    if k == 1 or any_[j - k]:
+                        alpha[j] += alpha[j - k] * p[:, j - k]
+            out[at] = np.log(np.maximum(alpha[n], 1e-300))
+        return out
+
     def forward(self, word: str) -> np.ndarray:
         """Log probability of a word by language, all segmentations summed. The word begins with the vocabulary's mark."""
         n = len(word)
@@ -133,16 +180,22 @@ def predictions(docs: DataFrame, vocabulary_path: str, sample: int = SAMPLE, mod
                 m.cache.clear()
             raw = data.tobytes()
             table = np.zeros((len(unique), len(m.languages) + 1))
+            words, owner = [], []
+            new = []
             for u, (key, i) in enumerate(zip(unique.tolist(), index.tolist(), strict=True)):
-                got = m.cache.get(key)
-                if got is None:
-                    got = np.zeros(len(m.languages) + 1)
-                    for w in _LETTERS.findall(raw[starts[i] : ends[i]].decode("utf-8", "ignore")):
-                        got[-1] += 1
-                        for x in marked(w):
-                            got[:-1] += m.forward(x)
-                    m.cache[key] = got
-                table[u] = got
+                if (got := m.cache.get(key)) is not None:
+                    table[u] = got
+                    continue
+                new.append((u, key))
+                for w in _LETTERS.findall(raw[starts[i] : ends[i]].decode("utf-8", "ignore")):
+                    table[u, -1] += 1
+                    for x in marked(w):
+                        words.append(x)
+                        owner.append(u)
+            for lo in range(0, len(words), 20_000):
+                np.add.at(table[:, :-1], owner[lo : lo + 20_000], m.forward_all(words[lo : lo + 20_000]))
+            for u, key in new:
+                m.cache[key] = table[u].copy()
             sums = np.concatenate([np.zeros((1, table.shape[1])), np.cumsum(table[inverse], axis=0)])
             by = sums[first[1:]] - sums[first[:-1]]
             lang, score = [], []

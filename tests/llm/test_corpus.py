@@ -184,6 +184,8 @@ def test_language(spark, docs):
 def test_forward_sums_all_segmentations():
     m = language.Pieces(["x"], {"a": np.log([0.5]), "b": np.log([0.2]), "ab": np.log([0.3])}, np.array([-14.0]), 2)
     assert abs(np.exp(m.forward("ab")[0]) - 0.4) < 1e-12 and abs(np.exp(m.forward("aab")[0]) - 0.2) < 1e-12
+    words = ["a", "ab", "aab", "ba", "azb", "abab"]
+    assert np.allclose(m.forward_all(words)[:, 0], [m.forward(w)[0] for w in words])
 
 
 def test_neighbours(spark):
