@@ -95,11 +95,29 @@ def plausible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
     return p.filter(agree >= AGREE).select("a", "b")
 
 
+def texts_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """doc_id, text of the documents that ``ids`` (doc_id) names. Spark's own runtime filter, a Bloom filter of at most
+    8 MB, keeps most other texts out of the shuffle; ``named`` is the predicate that it looks for on the ids' side."""
+    spark = docs.sparkSession
+    ids = staged(ids.distinct().withColumn("named", F.lit(1)), "near-ids")
+    few = need(docs, "doc_id", "text").join(ids.filter("named = 1").select("doc_id"), "doc_id")
+    keys = {"spark.sql.optimizer.runtime.bloomFilter.enabled": "true", "spark.sql.optimizer.runtime.bloomFilter.applicationSideScanSizeThreshold": "0", "spark.sql.optimizer.runtime.bloomFilter.creationSideThreshold": "64g"}
+    was = {k: spark.conf.get(k, None) for k in keys}
+    try:
+        for k, v in keys.items():
+            spark.conf.set(k, v)
+        out = staged(few.groupBy("doc_id").agg(F.min("text").alias("text")), "near-texts")
+    finally:
+        for k, v in was.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+    unstage(ids)
+    return out
+
+
 def confirmed(pairs: DataFrame, docs: DataFrame) -> DataFrame:
     """Pairs whose full sets reach the similarity; ids of classes are ids of documents."""
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = staged(need(docs, "doc_id", "text").join(wanted, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text")), "near-texts")
+    texts = texts_of(docs, pairs.select(F.explode(F.array("a", "b")).alias("doc_id")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         before: tuple[int, np.ndarray] | None = None
@@ -163,9 +181,9 @@ def exhaustive(members: DataFrame, docs: DataFrame) -> DataFrame:
     """Links that join components within large leaves (path, id, component, blocks)."""
     import pandas as pd
 
-    wanted = members.select(F.col("id").alias("doc_id")).distinct()
-    texts = need(docs, "doc_id", "text").join(wanted, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"))
+    texts = texts_of(docs, members.select(F.col("id").alias("doc_id")))
     sets = staged(texts.mapInArrow(_sets, "id long, shingles binary"), "near-sets")
+    unstage(texts)
     m = members.withColumn("b", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     m = m.select("path", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "id", "component").join(sets, "id")
 
