@@ -31,6 +31,7 @@ from closedstream.llm.common import U, mix, need, shingle_set, slices, staged, u
 
 SHINGLE, PERCENT, COORDS, TREES, DEPTH, SMALL, BLOCK = 5, 75, 32, 6, 3, 16, 800
 _MULTIPLIERS = mix(np.arange(1, COORDS + 1, dtype=U) * U(0x2545F4914F6CDD1D)) | U(1)
+FILTER_IDS = 8_000_000
 #: Signatures of a pair at 0.75 agree in fewer of 32 places with probability below 1e-5.
 AGREE = 13
 
@@ -96,12 +97,15 @@ def plausible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
 
 
 def texts_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """doc_id, text of the documents that ``ids`` (doc_id) names. Spark's own runtime filter, a Bloom filter of at most
-    8 MB, keeps most other texts out of the shuffle; ``named`` is the predicate that it looks for on the ids' side."""
+    """doc_id, text of the documents that ``ids`` (doc_id) names. Spark's own runtime filter, a Bloom filter of eight
+    bits an id, keeps most other texts out of the shuffle; ``named`` is the predicate that it looks for on the ids' side.
+    Beyond ``FILTER_IDS`` ids the filter would outgrow Spark's bound of 8 MB, and all texts are shuffled instead."""
     spark = docs.sparkSession
     ids = staged(ids.distinct().withColumn("named", F.lit(1)), "near-ids")
     few = need(docs, "doc_id", "text").join(ids.filter("named = 1").select("doc_id"), "doc_id")
-    keys = {"spark.sql.optimizer.runtime.bloomFilter.enabled": "true", "spark.sql.optimizer.runtime.bloomFilter.applicationSideScanSizeThreshold": "0", "spark.sql.optimizer.runtime.bloomFilter.creationSideThreshold": "64g"}
+    n, name = max(1_000_000, ids.count()), "spark.sql.optimizer.runtime.bloomFilter."
+    values = {"enabled": str(n <= FILTER_IDS).lower(), "applicationSideScanSizeThreshold": "0", "creationSideThreshold": "64g", "expectedNumItems": str(n), "maxNumItems": str(FILTER_IDS), "numBits": str(8 * n)}
+    keys = {name + k: v for k, v in values.items()}
     was = {k: spark.conf.get(k, None) for k in keys}
     try:
         for k, v in keys.items():
