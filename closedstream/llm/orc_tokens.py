@@ -20,11 +20,11 @@ from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from closedstream.llm.common import NOT_SPACE, mix, need, new_path, prefix_sums, runs, shuffles_go, slices, span_hash
 
-END, CACHE = 1, 600_000
+END, CACHE = 1, 1_500_000
 OPTIONS = {"orc.bloom.filter.columns": "doc_id", "orc.bloom.filter.fpp": "0.01", "orc.stripe.size": str(64 << 20), "orc.row.index.stride": "10000", "orc.create.index": "true", "compression": "zstd"}
 SCHEMA = "doc_id long, block int, seq long, ids array<int>"
-#: The vocabulary's own pre-tokenizer pattern (fixed value).
-PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: A sign that this vocabulary writes as one id; texts with it, and texts that may hold special tokens, are encoded alone.
+MARK, SPECIAL, JOINED = "\u25c6", "<|", 20_000
 
 
 class Encoder:
@@ -34,57 +34,65 @@ class Encoder:
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        import regex
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.pattern = Tokenizer.from_file(path), regex.compile(PIECES)
+        self.tokenizer = Tokenizer.from_file(path)
+        mark = self.tokenizer.encode(MARK, add_special_tokens=False).ids
+        self.mark = mark[0] if len(mark) == 1 else None
         self.clear()
 
     def clear(self) -> None:
-        self.slot: dict[int, int] = {}
-        self.pieces: dict[str, list[int]] = {}
-        self.flat, self.at, self.n = np.zeros(1 << 16, np.int32), np.zeros(1 << 12, np.int64), 0
-        self.length, self.used = np.zeros(1 << 12, np.int32), 0
-
-    def plain(self, s: str) -> bool:
-        """Splitting first and normalising after gives the same: no specials, no combining, no unusual spaces."""
-        return "<|" not in s and (s.isascii() or max(s) <= "\xff") and not any(c < "!" or "\x7f" <= c <= "\xa0" for c in s)
-
-    def learn(self, keys: list[int], chunks: list[str]) -> None:
-        split = [self.pattern.findall(c.lower()) if self.plain(c) else None for c in chunks]
-        new = list({p for x in split if x is not None for p in x if p not in self.pieces} | {c for c, x in zip(chunks, split, strict=True) if x is None})
-        got = dict(zip(new, (e.ids for e in self.tokenizer.encode_batch_fast(new, add_special_tokens=False)), strict=True)) if new else {}
-        whole = {c for c, x in zip(chunks, split, strict=True) if x is None}
-        self.pieces.update((k, v) for k, v in got.items() if k not in whole)
-        for key, chunk, x in zip(keys, chunks, split, strict=True):
-            ids = got[chunk] if x is None else [i for p in x for i in (self.pieces[p])]
-            while self.used + len(ids) > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            if self.n == len(self.at):
-                self.at, self.length = np.concatenate([self.at, np.zeros_like(self.at)]), np.concatenate([self.length, np.zeros_like(self.length)])
-            self.flat[self.used : self.used + len(ids)] = ids
-            self.at[self.n], self.length[self.n], self.slot[key] = self.used, len(ids), self.n
-            self.used += len(ids)
-            self.n += 1
+        self.keys, self.slot = np.zeros(0, np.uint64), np.zeros(0, np.int64)  # hashes of known chunks in order, and where each is in ``at``
+        self.flat, self.at, self.length = np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    def apart(self, chunks: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, np.int32) for e in self.tokenizer.encode_batch_fast(chunks, add_special_tokens=False)]
+
+    def together(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of chunks one after the other and the number of each: one call for all, with a mark between them."""
+        alone = [i for i, c in enumerate(chunks) if MARK in c or SPECIAL in c] if self.mark is not None else range(len(chunks))
+        own = dict(zip(alone, self.apart([chunks[i] for i in alone]), strict=True))
+        text = f" {MARK} ".join(["" if i in own else c for i, c in enumerate(chunks)] if own else chunks) + f" {MARK}"
+        ids = np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.int32)
+        cut = np.flatnonzero(ids == self.mark)
+        if len(cut) != len(chunks):  # another spelling of the mark
+            parts = self.apart(chunks)
+            return np.concatenate(parts), np.array([len(p) for p in parts], np.int64)
+        length = np.diff(np.concatenate([[-1], cut])) - 1
+        ids = np.delete(ids, cut)
+        if own:
+            parts = np.split(ids, np.cumsum(length)[:-1])
+            parts = [own.get(i, p) for i, p in enumerate(parts)]
+            ids, length = np.concatenate(parts), np.array([len(p) for p in parts], np.int64)
+        return ids, length
+
+    def learn(self, keys: np.ndarray, chunks: list[str]) -> None:
+        """``keys`` ascend and are new."""
+        got = [self.together(chunks[i : i + JOINED]) for i in range(0, len(chunks), JOINED)]
+        length = np.concatenate([x for _, x in got])
+        to = np.searchsorted(self.keys, keys)
+        self.keys, self.slot = np.insert(self.keys, to, keys), np.insert(self.slot, to, len(self.at) + np.arange(len(keys)))
+        self.at = np.concatenate([self.at, len(self.flat) + np.cumsum(length) - length])
+        self.length = np.concatenate([self.length, length])
+        self.flat = np.concatenate([self.flat, *(x for x, _ in got)])
 
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of the texts one after the other, each with the end id, and where each begins."""
-        if self.n > CACHE or len(self.pieces) > CACHE:
+        if len(self.keys) > CACHE:
             self.clear()
         starts, ends, first = runs(NOT_SPACE[data], offsets)
-        hashes = mix(span_hash(prefix_sums(data), starts, ends))
-        unique, index, inverse = np.unique(hashes, return_index=True, return_inverse=True)
-        keys = unique.tolist()
-        new = [i for i, k in enumerate(keys) if k not in self.slot]
-        if new:
+        unique, index, inverse = np.unique(mix(span_hash(prefix_sums(data), starts, ends)), return_index=True, return_inverse=True)
+        at = np.searchsorted(self.keys, unique)
+        new = np.flatnonzero((at == len(self.keys)) | (self.keys[np.minimum(at, len(self.keys) - 1)] != unique)) if len(self.keys) else np.arange(len(unique))
+        if len(new):
             raw = data.tobytes()
-            self.learn([keys[i] for i in new], [raw[starts[index[i]] : ends[index[i]]].decode() for i in new])
-        slot = np.fromiter((self.slot[k] for k in keys), np.int64, len(keys))[inverse]
-        length = self.length[slot].astype(np.int64)
+            self.learn(unique[new], [raw[a:b].decode() for a, b in zip(starts[index[new]].tolist(), ends[index[new]].tolist(), strict=True)])
+        slot = self.slot[np.searchsorted(self.keys, unique)][inverse]
+        length = self.length[slot]
         before = np.concatenate([[0], np.cumsum(length)])
         doc = np.repeat(np.arange(len(first) - 1), np.diff(first))
         ids = np.full(before[-1] + len(first) - 1, END, np.int32)
-        to = np.repeat(before[:-1] + doc - np.concatenate([[0], before[1:-1]]) if len(slot) else before[:0], length) + np.arange(before[-1])
+        to = np.repeat(doc, length) + np.arange(before[-1])
         ids[to] = self.flat[np.repeat(self.at[slot] - before[:-1], length) + np.arange(before[-1])]
         return ids, before[first] + np.arange(len(first))
 
