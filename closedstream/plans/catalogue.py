@@ -210,7 +210,7 @@ def closed_itemsets(spark, sf_dir):
     return shown(mining.BatchClosedMiner("itemset", 1, 3).mine(src.itemsets(spark, sf_dir)), "code", "size", "support")
 
 
-@query(f"WITH {O.itemset_supports('TRUE', 3)} SELECT array_to_string(items, ',') AS code, len(items) AS size, support FROM f WHERE support >= 10")
+@query(f"WITH {O.itemset_supports('TRUE', 3)} SELECT array_to_string(items, ',') AS code, CAST(len(items) AS INTEGER) AS size, support FROM f WHERE support >= 10")
 def frequent_itemsets_fpgrowth(spark, sf_dir):
     """The library's own frequent itemsets, as a second opinion on the frequent level."""
     from pyspark.ml.fpm import FPGrowth
@@ -301,7 +301,7 @@ def merge_trees_intersect_k4(spark, sf_dir):
     return shown(maintain.merge(m.mine(t.filter("user_id % 2 = 0")), m.mine(t.filter("user_id % 2 = 1")), "ordered", "intersect", K4), "code", "size", "support")
 
 
-@query(f"WITH {O.itemset_supports()}, c AS ({O.CLOSED_SETS.replace('array_to_string(items, ' + chr(39) + ',' + chr(39) + ') AS code, len(items) AS size, support', 'items')}), b AS (SELECT x.items AS lo, y.items AS hi FROM c x JOIN c y ON len(y.items) > len(x.items) AND list_has_all(y.items, x.items)) SELECT array_to_string(lo, ',') AS sub_code, array_to_string(hi, ',') AS super_code FROM b WHERE NOT EXISTS (SELECT 1 FROM b u JOIN b v ON u.hi = v.lo WHERE u.lo = b.lo AND v.hi = b.hi)")
+@query(f"WITH {O.itemset_supports()}, c AS ({O.CLOSED_SETS.replace('array_to_string(items, ' + chr(39) + ',' + chr(39) + ') AS code, CAST(len(items) AS INTEGER) AS size, support', 'items')}), b AS (SELECT x.items AS lo, y.items AS hi FROM c x JOIN c y ON len(y.items) > len(x.items) AND list_has_all(y.items, x.items)) SELECT array_to_string(lo, ',') AS sub_code, array_to_string(hi, ',') AS super_code FROM b WHERE NOT EXISTS (SELECT 1 FROM b u JOIN b v ON u.hi = v.lo WHERE u.lo = b.lo AND v.hi = b.hi)")
 def lattice_cover_itemset(spark, sf_dir):
     return maintain.cover(_closed_sets(src.itemsets(spark, sf_dir)), "itemset").select(trees.text("sub_code").alias("sub_code"), trees.text("super_code").alias("super_code"))
 
@@ -409,7 +409,7 @@ def filter_trees_by_size(spark, sf_dir):
     return shown(src.order_trees(spark, sf_dir).filter(F.size("code") >= 10), "tid", "code")
 
 
-@query(f"WITH {O.ORDERS} SELECT c_mktsegment AS segment, count(*) AS trees, sum(len(code)) AS nodes FROM codes JOIN orders ON o_orderkey = tid JOIN customer ON c_custkey = o_custkey GROUP BY 1")
+@query(f"WITH {O.ORDERS} SELECT c_mktsegment AS segment, count(*) AS trees, CAST(sum(len(code)) AS BIGINT) AS nodes FROM codes JOIN orders ON o_orderkey = tid JOIN customer ON c_custkey = o_custkey GROUP BY 1")
 def orders_customer_tree_join(spark, sf_dir):
     t = src.order_trees(spark, sf_dir)
     o, c = src.table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey"), src.table(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment")
@@ -466,7 +466,7 @@ def topk_per_size(spark, sf_dir):
     return closed_sessions_k5(spark, sf_dir).withColumn("r", F.row_number().over(w)).filter("r <= 2").drop("r")
 
 
-@query(f"SELECT size, count(*) AS patterns, sum(support) AS total FROM ({O.frequent_sql(O.SESSIONS, K5, 10)}) a WHERE NOT EXISTS (SELECT 1 FROM ({O.closed_sql(O.SESSIONS, K5, 10)}) b WHERE a.code = b.code) GROUP BY size")
+@query(f"SELECT size, count(*) AS patterns, CAST(sum(support) AS BIGINT) AS total FROM ({O.frequent_sql(O.SESSIONS, K5, 10)}) a WHERE NOT EXISTS (SELECT 1 FROM ({O.closed_sql(O.SESSIONS, K5, 10)}) b WHERE a.code = b.code) GROUP BY size")
 def anti_nonclosed(spark, sf_dir):
     f = QUERIES["frequent_sessions_k5_candidates"](spark, sf_dir)
     return f.join(closed_sessions_k5(spark, sf_dir).select("code"), "code", "left_anti").groupBy("size").agg(F.count(F.lit(1)).alias("patterns"), F.sum("support").alias("total"))

@@ -43,14 +43,14 @@ def recursive(ctes: str, select: str) -> str:
 
 
 def frequent_sql(source: str, k: int, least: int, unordered: bool = False) -> str:
-    return recursive(frequent(source, k, least, unordered), f"SELECT {text('code')} AS code, len(code) AS size, support FROM f")
+    return recursive(frequent(source, k, least, unordered), f"SELECT {text('code')} AS code, CAST(len(code) AS INTEGER) AS size, support FROM f")
 
 
 def closed_sql(source: str, k: int, least: int, ident: str | None = None, extra: str = "") -> str:
     """``ident``: an interval id of {s}; ties are then between ids."""
     same = (lambda s: ident.format(s=s)) if ident else (lambda s: s)
     more = f", CAST({same('support')} AS BIGINT) AS interval_id" if ident else ""
-    return recursive(f"{frequent(source, k, least)}, {REDUCED}{extra}", f"SELECT {text('f.code')} AS code, len(f.code) AS size, support{more} FROM f LEFT JOIN above ON f.code = above.r WHERE top IS NULL OR {same('top')} <> {same('support')}")
+    return recursive(f"{frequent(source, k, least)}, {REDUCED}{extra}", f"SELECT {text('f.code')} AS code, CAST(len(f.code) AS INTEGER) AS size, support{more} FROM f LEFT JOIN above ON f.code = above.r WHERE top IS NULL OR {same('top')} <> {same('support')}")
 
 
 ITEMSETS = "codes AS (SELECT l_orderkey AS tid, list_sort(list_distinct(list(CAST(l_suppkey % 8 AS INTEGER)))) AS code FROM lineitem GROUP BY l_orderkey)"
@@ -63,4 +63,4 @@ def itemset_supports(where: str = "TRUE", largest: int = 8) -> str:
 f AS (SELECT items, count(*) AS support FROM sets JOIN codes ON list_has_all(code, items) WHERE len(items) <= {largest} AND {where} GROUP BY items)"""
 
 
-CLOSED_SETS = "SELECT array_to_string(items, ',') AS code, len(items) AS size, support FROM f a WHERE NOT EXISTS (SELECT 1 FROM f b WHERE b.support = a.support AND len(b.items) > len(a.items) AND list_has_all(b.items, a.items))"
+CLOSED_SETS = "SELECT array_to_string(items, ',') AS code, CAST(len(items) AS INTEGER) AS size, support FROM f a WHERE NOT EXISTS (SELECT 1 FROM f b WHERE b.support = a.support AND len(b.items) > len(a.items) AND list_has_all(b.items, a.items))"
