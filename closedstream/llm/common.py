@@ -18,7 +18,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 U = np.uint64
-SLICE_BYTES = 2 << 20
+SLICE_BYTES, BATCH_BYTES = 2 << 20, 8 << 20
 _BASE = 0x9E3779B97F4A7C15
 
 
@@ -82,7 +82,7 @@ def unstage(df: DataFrame) -> None:
 
 
 def importable(spark: SparkSession) -> None:
-    """Workers must be able to import this library wherever the driver found it."""
+    """Workers must be able to import this library wherever the driver found it, and get batches of bounded size."""
     import os
 
     import closedstream
@@ -91,6 +91,10 @@ def importable(spark: SparkSession) -> None:
     env = spark.sparkContext.environment
     if root not in env.get("PYTHONPATH", "").split(os.pathsep):
         env["PYTHONPATH"] = os.pathsep.join(x for x in (root, env.get("PYTHONPATH", "")) if x)
+    # Rows go to Python in batches of bounded bytes, not of 10,000 rows whatever their length. Results don't depend on it.
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(key)) > BATCH_BYTES:
+        spark.conf.set(key, str(BATCH_BYTES))
 
 
 def need(df: DataFrame, *cols: str) -> DataFrame:
