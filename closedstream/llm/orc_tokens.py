@@ -42,8 +42,8 @@ class Encoder:
         self.clear()
 
     def clear(self) -> None:
-        self.keys, self.slot = np.zeros(0, np.uint64), np.zeros(0, np.int64)  # hashes of known chunks in order, and where each is in ``at``
-        self.flat, self.at, self.length = np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.keys, self.flat = np.zeros(0, np.uint64), np.zeros(0, np.int32)  # hashes of known chunks in order; ids
+        self.at, self.length = np.zeros(0, np.int32), np.zeros(0, np.int32)  # where each chunk's ids begin, and their number
 
     def apart(self, chunks: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, np.int32) for e in self.tokenizer.encode_batch_fast(chunks, add_special_tokens=False)]
@@ -71,14 +71,13 @@ class Encoder:
         got = [self.together(chunks[i : i + JOINED]) for i in range(0, len(chunks), JOINED)]
         length = np.concatenate([x for _, x in got])
         to = np.searchsorted(self.keys, keys)
-        self.keys, self.slot = np.insert(self.keys, to, keys), np.insert(self.slot, to, len(self.at) + np.arange(len(keys)))
-        self.at = np.concatenate([self.at, len(self.flat) + np.cumsum(length) - length])
-        self.length = np.concatenate([self.length, length])
+        self.keys, self.length = np.insert(self.keys, to, keys), np.insert(self.length, to, length)
+        self.at = np.insert(self.at, to, len(self.flat) + np.cumsum(length) - length)
         self.flat = np.concatenate([self.flat, *(x for x, _ in got)])
 
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of the texts one after the other, each with the end id, and where each begins."""
-        if len(self.keys) > CACHE:
+        if len(self.keys) > CACHE or len(self.flat) > 8 * CACHE:
             self.clear()
         starts, ends, first = runs(NOT_SPACE[data], offsets)
         unique, index, inverse = np.unique(mix(span_hash(prefix_sums(data), starts, ends)), return_index=True, return_inverse=True)
@@ -87,8 +86,8 @@ class Encoder:
         if len(new):
             raw = data.tobytes()
             self.learn(unique[new], [raw[a:b].decode() for a, b in zip(starts[index[new]].tolist(), ends[index[new]].tolist(), strict=True)])
-        slot = self.slot[np.searchsorted(self.keys, unique)][inverse]
-        length = self.length[slot]
+        slot = np.searchsorted(self.keys, unique)[inverse]
+        length = self.length[slot].astype(np.int64)
         before = np.concatenate([[0], np.cumsum(length)])
         doc = np.repeat(np.arange(len(first) - 1), np.diff(first))
         ids = np.full(before[-1] + len(first) - 1, END, np.int32)

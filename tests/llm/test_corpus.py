@@ -126,6 +126,26 @@ def test_orc_round_trip(spark, docs, tmp_path):
     assert orc_tokens.encoded(docs.limit(0), path).count() == 0
 
 
+def test_encoder_equals_tokenizer():
+    """Texts made of what could reach across chunks: specials, the mark, combining signs, unusual spaces; with a cache that overflows."""
+    from tokenizers import Tokenizer
+
+    path, rng = vocabulary("word_bpe_49k.json"), random.Random(3)
+    t, e = Tokenizer.from_file(path), orc_tokens.Encoder(path)
+    signs = "ab'sDLL\u25c6<|>\u0301e\u00e9 \t\n\x1c\x85\u00a0\u2003\u3000\u6f22\u00df1\u0662\ufdfd\u0130\u200d\ufeff\U0001f600"
+    whole = ["<|startoftext|>", "<|endoftext|>", "\u25c6", "<|endoftext|"]
+    for turn in range(60):
+        texts = ["".join(rng.choice(signs) if rng.random() < 0.97 else rng.choice(whole) for _ in range(rng.randint(0, 60))) for _ in range(40)]
+        raw = [x.encode() for x in texts]
+        ids, at = e.encode(np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in raw])]))
+        assert [ids[a:b].tolist() for a, b in zip(at[:-1], at[1:])] == [[*t.encode(x, add_special_tokens=False).ids, 1] for x in texts]
+        if turn == 30:
+            e.clear()
+    e.mark = None  # another vocabulary, without a mark
+    e.clear()
+    assert e.encode(np.frombuffer(b"some words", np.uint8), np.array([0, 10]))[0].tolist() == [*t.encode("some words").ids, 1]
+
+
 def test_decontamination(spark, docs):
     w = PASSAGE.split()
     shuffled = " ".join(w[30:] + w[:30])
