@@ -7,12 +7,14 @@ child with probability s for each choice, so pairs at 0.75 go on in 1.5 common c
 with depth. A node of at most ``SMALL`` classes is compared exhaustively. A larger one branches again, and those
 on the way of a tree's first choices compare all their members with one pivot; since only connected components are asked for, members linked with the pivot need no
 links among themselves. Texts that only share a passage part ways within a few levels; what is still large at the last
-one is mostly near-copies, whose links need not go through a pivot. So once the first components are known, leaves
-that hold several of them are compared exhaustively on full sets, in pairs of blocks of at most ``BLOCK`` classes: one
-leaf a tree for each class (the one of its first choices), and only links that join components are written.
+one is mostly near-copies, whose links need not go through a pivot. So once the first components are known, all large
+leaves that hold several of them, whatever choices led there, are compared exhaustively on full sets, in pairs of
+blocks of at most ``BLOCK`` classes; leaves of the same members are one, and only links that join components are written.
 
 Candidates are confirmed on full shingle sets, and components follow from repeated minimum labels with pointer jumps.
-A pair at 0.75 is missed by one root level with probability 0.25 ** 2, so by ``TREES`` trees with 0.25 ** (2 * TREES).
+A pair at 0.75 is missed by one root level with probability 0.25 ** 2, so by ``TREES`` trees with 0.25 ** (2 * TREES);
+if all its nodes are large down to depth 3, by one tree with q = 0.1 (q becomes (0.25 + 0.75 q) ** 2 at each level) and
+by six with 1e-6.
 
 Defined cases: null, empty or blank texts have no shingles and are alone; fewer than five words: the whole sequence is
 the one shingle; repeated rows are in one class; null ids take no part in links and get a null component; an empty
@@ -68,7 +70,7 @@ def _children(rows: DataFrame, level: int) -> DataFrame:
 
 def nodes(classes: DataFrame, trees: int = TREES, depth: int = DEPTH, small: int = SMALL) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Over all trees and levels: members (id, path) of small nodes, members (id, path, pivot) of the large ones on
-    the way of first choices, and of those of them that are leaves."""
+    the way of first choices, and members (id, path) of all large leaves."""
     rows = classes.select("id", "sig", F.explode(F.sequence(F.lit(0), F.lit(trees - 1))).alias("tree")).withColumn("path", F.col("tree").cast("long")).withColumn("spine", F.lit(True))
     few = many = leaves = None
     for level in range(depth):
@@ -78,7 +80,7 @@ def nodes(classes: DataFrame, trees: int = TREES, depth: int = DEPTH, small: int
         a, b = here.filter(F.col("size") <= small).select("id", "path"), here.filter(F.col("size") > small)
         few = a if few is None else few.unionByName(a)
         c = b.filter("spine").select("id", "path", "pivot")
-        many, leaves = c if many is None else many.unionByName(c), c.select("id", "path")
+        many, leaves = c if many is None else many.unionByName(c), b.select("id", "path")
         if b.isEmpty():
             break
         rows = b.select("id", "tree", "path", "spine").join(classes.select("id", "sig"), "id")
@@ -229,7 +231,9 @@ def links_and_classes(docs: DataFrame, trees: int = TREES, depth: int = DEPTH, s
     links = confirmed(staged(plausible(pairs.unionByName(many.select(F.col("id").alias("a"), F.col("pivot").alias("b"))), classes), "near-pairs"), docs)
     label = components(links)
     m = leaves.join(label, "id", "left").select("path", "id", F.coalesce("component", "id").alias("component"))
-    open_ = m.groupBy("path").agg(F.count(F.lit(1)).alias("n"), F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo <> hi").select("path", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
+    same = [F.bit_xor(F.xxhash64("id", F.lit(k))).alias(f"x{k}") for k in range(2)]  # identify the set of members
+    open_ = m.groupBy("path").agg(F.count(F.lit(1)).alias("n"), F.min("component").alias("lo"), F.max("component").alias("hi"), *same).filter("lo <> hi")
+    open_ = open_.groupBy("n", "x0", "x1").agg(F.min("path").alias("path")).select("path", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
     m = staged(m.join(open_, "path"), "near-leaves")
     if not m.isEmpty():
         links = links.unionByName(exhaustive(m, docs))

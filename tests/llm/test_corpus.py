@@ -255,6 +255,18 @@ def test_near_dedup(docs, small):
         assert (r.n_shingles, r.component_id, r.kept) == (len(sets[r.doc_id]), truth[r.doc_id], truth[r.doc_id] == r.doc_id)
 
 
+def test_near_dedup_links_in_large_nodes(spark):
+    """Pairs at 0.75 all of whose common minima are shared by many texts that are similar to none."""
+    rng, rows = random.Random(5), []
+    for _ in range(30):
+        shared = prose(rng, 64)
+        rows += [(len(rows) + i, shared + " " + prose(rng, 10 if i < 2 else 30)) for i in range(16)]
+    truth = truth_components(rows)[1]
+    assert sum(d != c for d, c in truth.items()) == 30
+    got = near_dedup.deduplicated(spark.createDataFrame(rows, "doc_id long, text string"), trees=3, small=2).collect()
+    assert {r.doc_id: r.component_id for r in got} == truth
+
+
 def test_near_dedup_of_nothing(docs):
     assert near_dedup.deduplicated(docs.limit(0)).count() == 0
 
