@@ -223,8 +223,8 @@ def links_and_classes(docs: DataFrame, trees: int = TREES, depth: int = DEPTH, s
     """Every document's class (its least doc_id), and confirmed links between classes that connect all similar ones."""
     sigs = staged(signatures(docs), "near-sigs")
     key = ["n_shingles", "k1", "k2"]
-    groups = sigs.filter("n_shingles > 0").groupBy(*key).agg(F.min(F.struct("doc_id", "sig")).alias("r"))
-    classes = staged(groups.select(*key, F.col("r.doc_id").alias("id"), F.col("r.sig").alias("sig")).filter("id is not null"), "near-classes")
+    groups = sigs.filter("n_shingles > 0 and doc_id is not null").groupBy(*key).agg(F.min(F.struct("doc_id", "sig")).alias("r"))
+    classes = staged(groups.select(*key, F.col("r.doc_id").alias("id"), F.col("r.sig").alias("sig")), "near-classes")
     few, many, leaves = nodes(classes, trees, depth, small)
     members = few.groupBy("path").agg(F.sort_array(F.collect_list("id")).alias("ids"))  # at most ``small`` each
     pairs = members.select(F.explode("ids").alias("a"), "ids").select("a", F.explode("ids").alias("b")).filter("a < b")

@@ -267,6 +267,13 @@ def test_near_dedup_links_in_large_nodes(spark):
     assert {r.doc_id: r.component_id for r in got} == truth
 
 
+def test_near_dedup_with_a_null_id_among_copies(spark):
+    sets, truth = truth_components(ROWS)
+    got = near_dedup.deduplicated(spark.createDataFrame([*ROWS, (None, ROWS[5][1], None, None, 0, 1, "x", "y")], DOCS)).collect()
+    assert {r.doc_id: r.component_id for r in got} == {**truth, None: None} and len(got) == len(ROWS) + 1
+    assert [(r.n_shingles, r.kept) for r in got if r.doc_id is None] == [(len(sets[15]), None)]
+
+
 def test_near_dedup_of_nothing(docs):
     assert near_dedup.deduplicated(docs.limit(0)).count() == 0
 
