@@ -1,8 +1,8 @@
 """Shared pieces of the corpus operators: staged tables, byte views of Arrow text, word and n-gram hashes.
 
-Hashes are polynomials modulo 2**64 read off one prefix sum per text, then mixed, so that the hash of any
-substring costs two look-ups. Nothing here keeps more than one slice of a batch (``SLICE_BYTES``, or one
-longer text) in memory.
+A word's hash sums mixed numbers, one for each eight of its bytes and their place, so no arrangement of bytes makes
+structured collisions as it does for polynomials modulo 2**64. Nothing here keeps more than one slice of a batch
+(``SLICE_BYTES``, or one longer text) in memory.
 """
 
 from __future__ import annotations
@@ -23,13 +23,15 @@ _BASE = 0x9E3779B97F4A7C15
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: the session's setting, else the context's, else one of our own (tests)."""
+    """The folder that driver and executors share: the session's setting, else the context's, else (one machine only) one of our own."""
     own = spark.conf.get("spark.checkpoint.dir", None)
     if own:
         return own
     set_ = spark.sparkContext._jsc.sc().getCheckpointDir()
     if set_.isDefined():
         return set_.get()
+    if not spark.sparkContext.master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     where = spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_shared"
     spark.sparkContext.setCheckpointDir(where)
     return spark.sparkContext._jsc.sc().getCheckpointDir().get()
@@ -127,14 +129,26 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(32))
 
 
-def prefix_sums(b: np.ndarray) -> np.ndarray:
-    out = np.zeros(len(b) + 1, U)
-    np.cumsum((b.astype(U) + U(1)) * powers(len(b))[0][: len(b)], out=out[1:])
-    return out
+def eights(b: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on as one number; zeros follow the end."""
+    return np.ndarray((len(b) + 1,), "<u8", np.concatenate([b, np.zeros(8, np.uint8)]), strides=(1,))
+
 
+_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], U)
 
-def span_hash(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    return (sums[end] - sums[start]) * powers(len(sums))[1][start]
+
+def span_hashes(b: np.ndarray, starts: np.ndarray, ends: np.ndarray, salt: int = 0) -> np.ndarray:
+    """A 64-bit hash of each span of bytes, none of them empty; another ``salt`` gives an independent one."""
+    if not len(starts):
+        return np.zeros(0, U)
+    n = ends - starts
+    blocks = (n + 7) >> 3
+    first = np.cumsum(blocks) - blocks
+    k = np.arange(first[-1] + blocks[-1]) - np.repeat(first, blocks)
+    at = np.repeat(starts, blocks) + 8 * k
+    v = eights(b)[at] & _MASK[np.minimum(np.repeat(ends, blocks) - at, 8)]
+    v = mix(mix(v ^ U(salt)) + k.astype(U) * U(_BASE))
+    return mix(np.add.reduceat(v, first) + n.astype(U) * U(0xD6E8FEB86659FD93))
 
 
 # --- Arrow text as bytes -----------------------------------------------------------------------------------------
@@ -180,13 +194,14 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, kind: np.ndarray = NOT_SP
     """A 64-bit hash of each word of the lower-cased texts, the words' starts and ends, and each text's first word."""
     low = LOWER[data]
     starts, ends, first = runs(kind[low], offsets)
-    sums = prefix_sums(low)
-    return mix(span_hash(sums, starts, ends)), starts, ends, first
+    return span_hashes(low, starts, ends), starts, ends, first
 
 
 def hash_words(words: list[str]) -> np.ndarray:
     """As word_hashes() for single words, already lower-case."""
-    return np.array([mix(span_hash(prefix_sums(b := np.frombuffer(w.encode(), np.uint8)), np.array([0]), np.array([len(b)])))[0] for w in words], U)
+    raw = [w.encode() for w in words]
+    ends = np.cumsum([len(x) for x in raw], dtype=np.int64)
+    return span_hashes(np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], ends[:-1]]).astype(np.int64), ends) if raw else np.zeros(0, U)
 
 
 _WEIGHTS = mix(np.arange(1, 65, dtype=U) * U(_BASE))

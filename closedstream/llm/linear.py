@@ -1,7 +1,7 @@
 """A linear hinge-loss model over n-gram indicators scaled by naive Bayes log-count ratios, fitted by dual coordinate descent.
 
 Fitting takes a bounded sample of labelled rows to the driver (``SAMPLE`` rows of each class, the first by a hash of
-their id; a documented bound) and only as lists of hashed features. Scoring is one narrow pass over whole texts.
+their id; a documented bound) and only as packed lists of hashed features, never as texts. Scoring is one narrow pass over whole texts.
 """
 
 from __future__ import annotations
@@ -36,24 +36,27 @@ class Model:
         return float(1 / (1 + np.exp(-np.clip(z, -500, 500))))
 
 
-def sample(docs: DataFrame, labels: DataFrame, label: str, fold: F.Column, featurise: Featurise, most: int = SAMPLE, extra: list[str] = ()) -> tuple[list[np.ndarray], np.ndarray]:
-    """Features and labels of at most ``most`` labelled training rows of each class. Labels that are null or not 0 or 1 don't count."""
+def sample(docs: DataFrame, labels: DataFrame, label: str, fold: F.Column, featurise: Featurise, most: int = SAMPLE) -> tuple[list[np.ndarray], np.ndarray]:
+    """Features and labels of at most ``most`` labelled training rows of each class. Labels that are null or not 0 or 1 don't count;
+    conflicting ones count as 1."""
     ids = need(labels, "doc_id", label).filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & fold).groupBy("doc_id").agg(F.max(label).cast("int").alias("y"))
     picked = None
     for y in (0, 1):
         part = ids.filter(F.col("y") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
         picked = part if picked is None else picked.unionByName(part)
-    # At most 2 * most ids: a proven bound for the broadcast. A repeated id gives one row, its least text.
+    # At most 2 * most ids: a proven bound for the broadcast. A repeated id gives one row, whichever features come first.
     rows = need(docs, "doc_id", "text").join(F.broadcast(picked), "doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, offsets in slices(batches):
-            f = [x.tolist() for x in featurise(data, offsets)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(f, pa.list_(pa.int32()))], ["doc_id", "y", "f"])
+            f = pa.array([x.astype("<i4").tobytes() for x in featurise(data, offsets)], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), f], ["doc_id", "y", "f"])
 
-    got = sorted(rows.mapInArrow(run, "doc_id long, y int, f array<int>").collect(), key=lambda r: (r.doc_id, len(r.f)))
-    one = list({r.doc_id: r for r in got}.values())
-    return [np.array(r.f, np.int64) for r in one], np.array([r.y for r in one], np.int64)
+    got = rows.mapInArrow(run, "doc_id long, y int, f binary").toArrow()
+    ids, y, packed = got["doc_id"].to_numpy(), got["y"].to_numpy(), got["f"].to_pylist()
+    order = sorted(range(len(ids)), key=lambda i: (ids[i], packed[i]))
+    first = [i for k, i in enumerate(order) if k == 0 or ids[order[k - 1]] != ids[i]]
+    return [np.frombuffer(packed[i], "<i4") for i in first], y[first].astype(np.int64)
 
 
 def ratios(rows: list[np.ndarray], y: np.ndarray, bits: int, alpha: float = 1.0) -> np.ndarray:
@@ -73,12 +76,14 @@ def fit(rows: list[np.ndarray], y: np.ndarray, bits: int = BITS, c: float = 0.1,
     if len(rows) == 0 or y.min() == y.max():
         return Model(np.zeros(1 << bits), 0.0, 0.0, 0.0 if len(rows) == 0 else (4.0 if y[0] else -4.0), normal)
     rng = np.random.default_rng(seed)
-    seen = np.bincount(np.concatenate(rows), minlength=1 << bits) if sum(map(len, rows)) else np.zeros(1 << bits)
+    seen = np.zeros(1 << bits, np.int32)
+    for f in rows:
+        seen[f] += 1  # indicators: a feature stands once in a row
     ratio = ratios(rows, y, bits) * (seen >= least)
 
     def descend(index: np.ndarray) -> tuple[np.ndarray, float]:
         w, b, dual = np.zeros(1 << bits), 0.0, np.zeros(len(rows))
-        x = {i: ratio[rows[i]] / (max(1.0, len(rows[i])) ** 0.5 if normal else 1.0) for i in index}
+        x = {i: (ratio[rows[i]] / (max(1.0, len(rows[i])) ** 0.5 if normal else 1.0)).astype(np.float32) for i in index}
         norm = {i: float(x[i] @ x[i]) + 1.0 for i in index}
         share = (y[index] == 1).mean()
         cost = {0: c / (2 * (1 - share)), 1: c / (2 * share)}  # classes weigh the same

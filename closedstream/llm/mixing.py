@@ -3,15 +3,17 @@
 Sources get targets by weight, none above ``most`` times its size. A source's documents are dealt into blocks by the
 leading digits of a digest of their ids, which is a fixed random permutation of documents. A source of target t and
 size s is taken whole floor(t / s) times, and its remaining quota comes from its first blocks in permuted order;
-the document on the boundary is taken if that brings the source nearer to its quota. Draws of blocks are disjoint,
-so no document is taken more than ``most`` times.
+the document on the boundary is taken if that brings the source nearer to its quota. So each source has an exact quota
+of block copies.
 
-The taken blocks are dealt among ``2 ** depth`` output shards by recursive halving: at each node a random half of
-the node's blocks goes left, so the count from each source follows the multivariate hypergeometric law. Rows within a
-shard are ordered by a second digest (local shuffle).
+The splitting tree deals these copies among ``2 ** depth`` output shards. At each node the copies of all its sources
+are put in one random order and the first half goes left, so the numbers of each source on the left follow the
+multivariate hypergeometric law given the node's. A document is taken once for each shard that drew a copy of its
+block; rows within a shard are ordered by a second digest (local shuffle). Ranks within a node come from counts by the
+leading digits of the random key, a table of at most ``2 ** depth * 16 ** digits`` rows, so no node is ordered in one task.
 
-Only tables of sources and of blocks (a fixed number a source) are ever ordered as a whole. Defined cases: null texts
-have size 0; a null source is a source, the last one; repeated rows of one id are taken alike in order of size; no
+Only tables of sources, and of blocks of one source (at most ``16 ** digits``), are ordered as a whole. Defined cases:
+null texts have size 0; a null source is a source, the last one; repeated rows of one id and size are taken alike; no
 words at all gives targets of 0; an empty table gives no rows; other columns are not read.
 """
 
@@ -55,8 +57,25 @@ def digest(seed: str, *cols: Column) -> Column:
     return F.md5(F.concat_ws("|", F.lit(seed), *[F.coalesce(c.cast("string"), F.lit("")) for c in cols]).cast("binary"))
 
 
+def dealt(copies: DataFrame, depth: int, digits: int, seed: str) -> DataFrame:
+    """Block copies (source, block, copy, partial) with the shard that each is dealt to."""
+    out = copies.withColumn("shard", F.lit(0))
+    for level in range(depth):
+        key = digest(f"{seed}/{level}", F.col("source").isNull().cast("int"), F.col("source"), F.col("block"), F.col("copy"))
+        out = out.withColumn("key", key).withColumn("head", F.substring("key", 1, digits))
+        heads = out.groupBy("shard", "head").agg(F.count(F.lit(1)).alias("n"))  # at most 2 ** level * 16 ** digits rows
+        node = Window.partitionBy("shard")
+        before = F.coalesce(F.sum("n").over(node.orderBy("head").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        heads = heads.select("shard", "head", before.alias("before_head"), F.sum("n").over(node).alias("total"))
+        rank = F.col("before_head") + F.row_number().over(Window.partitionBy("shard", "head").orderBy("key", "source", "block", "copy"))
+        odd = F.ascii(digest(f"{seed}/{level}/odd", F.col("shard"))) % 2  # which side gets one more
+        left = rank * 2 <= F.col("total") + odd
+        out = out.join(F.broadcast(heads), ["shard", "head"]).withColumn("shard", F.col("shard") * 2 + F.when(left, 0).otherwise(1)).select(*copies.columns, "shard")
+    return out
+
+
 def mixed(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: float = MOST, depth: int = DEPTH, digits: int = DIGITS, seed: str = SEED, keep: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, size, source_size, target, taken, shard, place; ``keep`` names further columns of ``docs`` to carry on."""
+    """doc_id, size, source_size, target, taken, shards (one for each time it is taken), place; ``keep`` names further columns of ``docs`` to carry on."""
     rows = docs.select(F.col("`doc_id`").cast("long").alias("doc_id"), words(F.col("`text`")).alias("size"), F.col("`source`").cast("string").alias("source"), digest(seed, F.col("`doc_id`")).alias("key"), *[F.col(f"`{c}`").alias(f"kept_{c}") for c in keep])
     rows = rows.withColumn("block", F.substring("key", 1, digits))
     slim = staged(rows.drop(*[f"kept_{c}" for c in keep]), "mix-sizes")  # texts are counted once; from here on a row is a few bytes
@@ -64,28 +83,38 @@ def mixed(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: float = M
     blocks = slim.groupBy("source", "block").agg(F.sum("size").alias("block_size"))  # at most 16 ** digits a source
     sources = targets(blocks.groupBy("source").agg(F.sum("block_size").alias("source_size")), weights, most)
     so_far = F.coalesce(F.sum("block_size").over(Window.partitionBy("source").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    blocks = blocks.withColumn("before", so_far).join(F.broadcast(sources), blocks["source"].eqNullSafe(sources["source"])).drop(sources["source"])
+    blocks = blocks.withColumn("before", so_far).join(sources, blocks["source"].eqNullSafe(sources["source"])).drop(sources["source"])
     state = F.when(F.col("before") + F.col("block_size") <= F.col("quota"), 1).when(F.col("before") >= F.col("quota"), 0).otherwise(2)
-    blocks = blocks.withColumn("state", state).withColumn("shard", F.lit(0))
-    for level in range(depth):  # each node's blocks are halved at random
-        w = Window.partitionBy("shard", "source").orderBy(digest(f"{seed}/{level}", F.col("source"), F.col("block")))
-        n = Window.partitionBy("shard", "source")
-        left = F.row_number().over(w) * 2 <= F.count(F.lit(1)).over(n) + F.pmod(F.xxhash64("source", "shard", F.lit(level)), F.lit(2))
-        blocks = blocks.withColumn("shard", F.col("shard") * 2 + F.when(left, 0).otherwise(1))
-    b = blocks.withColumnRenamed("source", "b_source").withColumnRenamed("block", "b_block")
-    got = rows.join(b, rows["source"].eqNullSafe(F.col("b_source")) & (rows["block"] == F.col("b_block")))
-    # Only boundary blocks, one a source, need an order of their documents.
-    inner = slim.join(b.filter("state = 2").select("b_source", "b_block", "before", "quota"), slim["source"].eqNullSafe(F.col("b_source")) & (slim["block"] == F.col("b_block")))
-    at = F.col("before") + F.coalesce(F.sum("size").over(Window.partitionBy("b_source").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    edge = inner.withColumn("at", at).filter(F.col("at") + F.col("size") / 2 <= F.col("quota")).select(F.col("b_source").alias("e_source"), F.col("key").alias("e_key"), F.col("doc_id").alias("e_id"), F.col("size").alias("e_size"))
-    edge = edge.groupBy("e_source", "e_key", "e_id", "e_size").agg(F.count(F.lit(1)).alias("e_n"))
-    got = got.join(edge, (F.col("state") == 2) & got["source"].eqNullSafe(F.col("e_source")) & (F.col("key") == F.col("e_key")) & got["doc_id"].eqNullSafe(F.col("e_id")) & (F.col("size") == F.col("e_size")), "left")
-    once = F.when(F.col("state") == 1, 1).when((F.col("state") == 2) & F.col("e_n").isNotNull(), 1).otherwise(0)
-    copies = F.col("whole") + once
-    return got.select("doc_id", "size", "source_size", "target", (F.col("size") * copies).alias("taken"), copies.alias("copies"), "shard", digest(f"{seed}/place", F.col("doc_id")).alias("place"), *[F.col(f"kept_{c}").alias(c) for c in keep if c != "doc_id"])
-
-
-#: The same numbers for DuckDB: one order over each source instead of blocks, and the level found by cases.
+    blocks = staged(blocks.withColumn("state", state), "mix-quotas")
+    # Only boundary blocks, one a source, need an order of their documents: what is taken of them ends at one document.
+    b = blocks.filter("state = 2").select(F.col("source").alias("e_source"), F.col("block").alias("e_block"), "before", "quota")
+    inner = slim.join(b, slim["source"].eqNullSafe(F.col("e_source")) & (slim["block"] == F.col("e_block")))
+    at = F.col("before") + F.coalesce(F.sum("size").over(Window.partitionBy("e_source").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    edge = inner.withColumn("at", at).filter(F.col("at") + F.col("size") / 2 <= F.col("quota")).groupBy("e_source").agg(F.max(F.struct("key", "doc_id", "size")).alias("edge"))
+    copies = blocks.withColumn("n", (F.col("whole") + (F.col("state") > 0).cast("int")).cast("int")).filter("n > 0")
+    copies = copies.select("source", "block", F.explode(F.sequence(F.lit(1), F.col("n"))).alias("copy"), "n", "state").select("source", "block", "copy", ((F.col("copy") == F.col("n")) & (F.col("state") == 2)).alias("partial"))
+    dealt_ = dealt(copies, depth, digits, seed).groupBy("source", "block").agg(F.sort_array(F.collect_list(F.when(~F.col("partial"), F.col("shard")))).alias("full"), F.max(F.when(F.col("partial"), F.col("shard"))).alias("partial"))
+    s, k = dealt_.withColumnRenamed("source", "s").withColumnRenamed("block", "k"), F.col
+    plan = blocks.join(s, blocks["source"].eqNullSafe(k("s")) & (blocks["block"] == k("k")), "left").join(edge, blocks["source"].eqNullSafe(k("e_source")) & (k("state") == 2), "left")
+    # Written, so that its size is known: few blocks are sent to all tasks, many are joined by a shuffle of documents on their block.
+    plan = staged(plan.select(k("source").alias("p_source"), k("block").alias("p_block"), "source_size", "target", F.coalesce("full", F.array().cast("array<int>")).alias("full"), "partial", "edge"), "mix-plan")
+    got = rows.join(plan, rows["source"].eqNullSafe(k("p_source")) & (rows["block"] == k("p_block")))
+    inside = k("edge").isNotNull() & (F.struct("key", "doc_id", "size") <= k("edge"))
+    shards = F.when(inside, F.sort_array(F.array_append("full", k("partial")))).otherwise(k("full"))
+    got = got.withColumn("shards", shards)
+    return got.select("doc_id", "size", "source_size", "target", (k("size") * F.size("shards")).alias("taken"), "shards", digest(f"{seed}/place", k("doc_id")).alias("place"), *[F.col(f"kept_{c}").alias(c) for c in keep if c != "doc_id"])
+
+
+def _split(level: int) -> str:
+    """One level of the tree: each node's copies in random order, the first half left."""
+    key = f"md5('{SEED}/{level}|' || CAST(CAST(source IS NULL AS INTEGER) AS VARCHAR) || '|' || coalesce(source, '') || '|' || block || '|' || CAST(copy AS VARCHAR))"
+    return f"""n{level + 1} AS (
+  SELECT source, block, copy, part, shard * 2 + CASE WHEN 2 * row_number() OVER (PARTITION BY shard ORDER BY {key}, source, block, copy)
+         <= count(*) OVER (PARTITION BY shard) + ascii(md5('{SEED}/{level}/odd|' || CAST(shard AS VARCHAR))) % 2 THEN 0 ELSE 1 END AS shard
+  FROM n{level})"""
+
+
+#: The same for DuckDB: one order over each source and each node of the tree, and the level found by cases.
 ORACLE = f"""
 WITH d AS (
   SELECT doc_id, source, md5('{SEED}|' || coalesce(CAST(doc_id AS VARCHAR), '')) AS k,
@@ -110,6 +139,20 @@ q AS (
 o AS (
   SELECT d.*, q.source_size, q.target, q.whole, greatest(0, q.target - q.whole * q.source_size) AS quota,
          coalesce(sum(size) OVER (PARTITION BY d.source ORDER BY k, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before
-  FROM d JOIN q ON d.source IS NOT DISTINCT FROM q.source)
-SELECT doc_id, size, source_size, target, CAST(size * (whole + CASE WHEN before + size / 2.0 <= quota THEN 1 ELSE 0 END) AS BIGINT) AS taken FROM o
+  FROM d JOIN q ON d.source IS NOT DISTINCT FROM q.source),
+bl AS (
+  SELECT source, substr(k, 1, {DIGITS}) AS block, min(before) AS start, sum(size) AS block_size, any_value(quota) AS quota, any_value(whole) AS whole FROM o GROUP BY ALL),
+st AS (
+  SELECT *, CASE WHEN start + block_size <= quota THEN 1 WHEN start >= quota THEN 0 ELSE 2 END AS state FROM bl),
+n0 AS (
+  SELECT source, block, copy, copy = whole + 1 AND state = 2 AS part, 0 AS shard FROM st, unnest(range(1, whole + CASE WHEN state > 0 THEN 2 ELSE 1 END)) AS t(copy)),
+{", ".join(map(_split, range(DEPTH)))},
+sh AS (
+  SELECT source, block, list(shard) FILTER (NOT part) AS full_copies, max(shard) FILTER (part) AS part_shard FROM n{DEPTH} GROUP BY ALL),
+z AS (
+  SELECT o.*, coalesce(full_copies, []) AS f, part_shard FROM o JOIN st ON o.source IS NOT DISTINCT FROM st.source AND substr(o.k, 1, {DIGITS}) = st.block
+  LEFT JOIN sh ON sh.source IS NOT DISTINCT FROM st.source AND sh.block = st.block),
+y AS (
+  SELECT *, CASE WHEN part_shard IS NOT NULL AND before + size / 2.0 <= quota THEN list_sort(list_append(f, part_shard)) ELSE list_sort(f) END AS shards FROM z)
+SELECT doc_id, size, source_size, target, CAST(size * len(shards) AS BIGINT) AS taken, array_to_string(shards, ',') AS shards FROM y
 """

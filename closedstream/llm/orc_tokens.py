@@ -3,7 +3,8 @@
 Texts are dealt by ranges of doc_id, sorted, encoded and written in that order; ORC keeps the ids in run-length
 encoded integer streams by stripe, with row indexes and Bloom filters on doc_id, so readers work on stripes in
 parallel and skip what can't hold an id. Encoding goes through the public tokenizer; a bounded cache of whole
-white-space-free chunks saves encoding a word twice.
+white-space-free chunks saves encoding a word twice. A chunk is known by two independent 64-bit hashes: one finds it, the
+other confirms it, and a text with a chunk that the second denies is encoded by itself.
 
 Defined cases: null or empty texts are the end id alone; null doc_ids come first; rows of one id are ordered by
 text; an empty table gives no rows; a long text is one row of one stripe; other columns are not read.
@@ -18,9 +19,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from closedstream.llm.common import NOT_SPACE, mix, need, new_path, prefix_sums, runs, shuffles_go, slices, span_hash
+from closedstream.llm.common import NOT_SPACE, need, new_path, runs, shuffles_go, slices, span_hashes
 
-END, CACHE = 1, 1_500_000
+END, CACHE, SECOND = 1, 1_500_000, 0x6A09E667F3BCC909
 OPTIONS = {"orc.bloom.filter.columns": "doc_id", "orc.bloom.filter.fpp": "0.01", "orc.stripe.size": str(64 << 20), "orc.row.index.stride": "10000", "orc.create.index": "true", "compression": "zstd"}
 SCHEMA = "doc_id long, block int, seq long, ids array<int>"
 #: A sign that this vocabulary writes as one id; texts with it, and texts that may hold special tokens, are encoded alone.
@@ -44,6 +45,7 @@ class Encoder:
     def clear(self) -> None:
         self.keys, self.flat = np.zeros(0, np.uint64), np.zeros(0, np.int32)  # hashes of known chunks in order; ids
         self.at, self.length = np.zeros(0, np.int32), np.zeros(0, np.int32)  # where each chunk's ids begin, and their number
+        self.second = np.zeros(0, np.uint64)
 
     def apart(self, chunks: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, np.int32) for e in self.tokenizer.encode_batch_fast(chunks, add_special_tokens=False)]
@@ -66,12 +68,12 @@ class Encoder:
             ids, length = np.concatenate(parts), np.array([len(p) for p in parts], np.int64)
         return ids, length
 
-    def learn(self, keys: np.ndarray, chunks: list[str]) -> None:
+    def learn(self, keys: np.ndarray, second: np.ndarray, chunks: list[str]) -> None:
         """``keys`` ascend and are new."""
         got = [self.together(chunks[i : i + JOINED]) for i in range(0, len(chunks), JOINED)]
         length = np.concatenate([x for _, x in got])
         to = np.searchsorted(self.keys, keys)
-        self.keys, self.length = np.insert(self.keys, to, keys), np.insert(self.length, to, length)
+        self.keys, self.second, self.length = np.insert(self.keys, to, keys), np.insert(self.second, to, second), np.insert(self.length, to, length)
         self.at = np.insert(self.at, to, len(self.flat) + np.cumsum(length) - length)
         self.flat = np.concatenate([self.flat, *(x for x, _ in got)])
 
@@ -80,22 +82,38 @@ class Encoder:
         if len(self.keys) > CACHE or len(self.flat) > 8 * CACHE:
             self.clear()
         starts, ends, first = runs(NOT_SPACE[data], offsets)
-        unique, index, inverse = np.unique(mix(span_hash(prefix_sums(data), starts, ends)), return_index=True, return_inverse=True)
+        unique, index, inverse = np.unique(self.hash(data, starts, ends), return_index=True, return_inverse=True)
+        second = span_hashes(data, starts, ends, SECOND)
         at = np.searchsorted(self.keys, unique)
         new = np.flatnonzero((at == len(self.keys)) | (self.keys[np.minimum(at, len(self.keys) - 1)] != unique)) if len(self.keys) else np.arange(len(unique))
         if len(new):
             raw = data.tobytes()
-            self.learn(unique[new], [raw[a:b].decode() for a, b in zip(starts[index[new]].tolist(), ends[index[new]].tolist(), strict=True)])
+            self.learn(unique[new], second[index[new]], [raw[a:b].decode() for a, b in zip(starts[index[new]].tolist(), ends[index[new]].tolist(), strict=True)])
         slot = np.searchsorted(self.keys, unique)[inverse]
         length = self.length[slot].astype(np.int64)
         before = np.concatenate([[0], np.cumsum(length)])
         doc = np.repeat(np.arange(len(first) - 1), np.diff(first))
+        if len(wrong := np.unique(doc[self.second[slot] != second])):
+            return self._by_text(data, offsets, set(wrong.tolist()))
         ids = np.full(before[-1] + len(first) - 1, END, np.int32)
         to = np.repeat(doc, length) + np.arange(before[-1])
         ids[to] = self.flat[np.repeat(self.at[slot] - before[:-1], length) + np.arange(before[-1])]
         return ids, before[first] + np.arange(len(first))
 
 
+    def _by_text(self, data: np.ndarray, offsets: np.ndarray, wrong: set[int]) -> tuple[np.ndarray, np.ndarray]:
+        """Two chunks share a hash: the texts that hold the second one go to the tokenizer whole."""
+        parts = []
+        for i, (a, b) in enumerate(zip(offsets[:-1], offsets[1:], strict=True)):
+            if i in wrong:
+                parts.append(np.append(self.apart([data[a:b].tobytes().decode()])[0], np.int32(END)))
+            else:
+                parts.append(self.encode(data[a:b], np.array([0, b - a]))[0])
+        return np.concatenate(parts), np.cumsum([0, *map(len, parts)])
+
+    hash = staticmethod(span_hashes)
+
+
 _encoders: dict[str, Encoder] = {}
 
 

@@ -1,8 +1,9 @@
 """Quality classifier: naive Bayes support vectors over token n-grams.
 
-Tokens are runs of letters or digits and runs of other visible characters, lower-cased, so that tables, symbol noise
-and line shapes leave n-grams as words do. Features are hashed indicators of one and two tokens, and of how often a
-line repeats its predecessor's shape. Defined cases: null or empty texts have no features and get the bias alone;
+Tokens are runs of letters or digits and runs of other visible characters, lower-cased, so that tables and symbol noise
+leave n-grams as words do. Features are hashed indicators of one and two tokens, and of the levels of six measures of the
+text: shares of blanks, symbols and digits, line breaks and distinct tokens by tokens, and the logarithm of the number of
+tokens. Defined cases: null or empty texts have no features and get the bias alone;
 labels that are null or conflict: see :func:`linear.sample`; repeated rows score alike; other columns are not read.
 """
 
@@ -12,7 +13,7 @@ import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
 from closedstream.llm import linear
-from closedstream.llm.common import LOWER, U, crc_text, grams, mix, prefix_sums, runs, span_hash
+from closedstream.llm.common import LOWER, U, crc_text, grams, mix, runs, span_hashes
 
 THRESHOLD, FOLDS, HELD = 0.3, 5, 0
 _KIND = np.zeros(256, np.int8)
@@ -23,16 +24,14 @@ _KIND[[i for i in range(0x21, 0x7F) if not (0x61 <= i <= 0x7A or 0x30 <= i <= 0x
 def features(data: np.ndarray, offsets: np.ndarray, bits: int = linear.BITS) -> list[np.ndarray]:
     low = LOWER[data]
     kind = _KIND[low]
-    sums = prefix_sums(low)
     parts = [runs(kind == k, offsets) for k in (1, 2)]
     starts = np.concatenate([p[0] for p in parts])
     order = np.argsort(starts, kind="stable")
     starts, ends = starts[order], np.concatenate([p[1] for p in parts])[order]
-    word = mix(span_hash(sums, starts, ends))
+    word = span_hashes(low, starts, ends)
     first = np.searchsorted(starts, offsets)
     shift = U(64 - bits)
     one, two = (word >> shift).astype(np.int64), (grams(word, 2) >> shift).astype(np.int64)
-    # Shares of symbols, digits, breaks, distinct tokens and short tokens, as indicators of their level.
     space = np.concatenate([[0], np.cumsum(kind == 0)])
     symbol = np.concatenate([[0], np.cumsum(kind == 2)])
     breaks = np.concatenate([[0], np.cumsum(low == 10)])
@@ -43,7 +42,7 @@ def features(data: np.ndarray, offsets: np.ndarray, bits: int = linear.BITS) ->
         n, m = max(1, e - s), max(1, b - a)
         distinct = len(np.unique(one[a:b]))
         levels = [int(20 * (x[e] - x[s]) / n) for x in (space, symbol, digits)] + [int(40 * (breaks[e] - breaks[s]) / m), int(20 * distinct / m), int(np.log2(m) * 2)]
-        extra = (mix(np.array([1000 * k + v for k, v in enumerate(levels)], U) + U(1 << 40)) >> shift).astype(np.int64) if b > a else one[:0]
+        extra = (mix(np.array([(k + 1 << 40) + v for k, v in enumerate(levels)], U)) >> shift).astype(np.int64) if b > a else one[:0]
         out.append(np.unique(np.concatenate([one[a:b], two[a : b - 1] if b > a else two[:0], extra])))
     return out
 

@@ -32,7 +32,7 @@ def op4_orc_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.mixed(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", F.round("target", 4).alias("target"), "taken")
+    return mixing.mixed(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", F.round("target", 4).alias("target"), "taken", F.array_join("shards", ",").alias("shards"))
 
 
 def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -61,4 +61,4 @@ def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_suffix_dedup, op2_quality, op3_licenses, op4_orc_tokens, op5_decontaminate, op6_mixing, op7_language, op8_toxicity, op9_neighbours, op10_near_dedup)}
-ORACLES = {"op6_mixing": f"SELECT doc_id, size, source_size, round(target, 4) AS target, taken FROM ({mixing.ORACLE})"}
+ORACLES = {"op6_mixing": f"SELECT doc_id, size, source_size, round(target, 4) AS target, taken, shards FROM ({mixing.ORACLE})"}

@@ -4,22 +4,26 @@ Removes every byte covered by a string of ``length`` bytes that also starts anyw
 
 * *Triggers.* A rolling hash runs over the ``gram``-byte strings of each text. A position is a trigger of a
   ``length``-byte window if its hash is the least there (leftmost on ties). Every window has one, equal windows
-  have theirs at the same place, and triggers look at the text alone, so parsing is one narrow pass.
+  have theirs at the same place, and triggers look at the text alone, so parsing is one narrow pass. A long text is
+  parsed in pieces of ``PIECE`` windows, with the same phrases.
 * *Phrases.* The windows of one trigger are a run; with their bytes they are a phrase, which overlaps the next
   one by ``length - 1`` bytes. The parse of a text is its list of phrases; the dictionary is the distinct phrases,
   keyed by (trigger hash, phrase hash) and counted with partial aggregation, so that a hot passage is one row
   for each task.
-* *Corpus order.* Windows can only be equal if their trigger strings are. Sorting the dictionary by trigger string
-  is the leading part of the suffix order, and three cases follow from the counts alone: a trigger string seen once
-  repeats nowhere; a phrase seen twice repeats as a whole; the rest (other phrases of a shared trigger string)
-  needs the order inside the phrase. For that rest only, phrase texts are dealt by trigger string and the windows
-  of each block of a group are ordered; neighbours in that order that are equal are repeats. Groups of more than
-  ``group_limit`` phrases are not brought together: their windows are counted by hash over all tasks instead, with
-  the same result.
+* *Corpus order.* A corpus suffix begins with a suffix of a dictionary phrase, and stands as often as the parse holds
+  that phrase. So the suffix array of the dictionary, with the parse's counts, gives the classes of equal
+  ``length``-byte strings. The dictionary is sharded by trigger string, as windows can only be equal if theirs are. A
+  trigger string seen once repeats nowhere; a phrase that the parse holds twice repeats as a whole. What is left goes
+  into suffix arrays: bytes of eight become ranks, ranks of three neighbouring places become ranks of longer strings, up
+  to ``length`` bytes, so ranks compare the bytes themselves. Windows of equal rank are neighbours in the array. As
+  every window lies within one phrase, the order of the parse beyond a phrase can't part or join two of them, and is
+  not computed.
+* *Hot trigger strings.* Shards of more than ``group_limit`` phrases (texts that share 32 bytes and little else) are not
+  brought together: their windows are counted over all tasks by two independent 64-bit hashes, with the same result.
 
 Defined cases: null or empty texts have no bytes and keep none; texts shorter than ``length`` are kept; repeated
 rows, equal or null ids included, are repeats of each other and each has its row; an empty table gives an empty
-result; other columns are not read. Window equality is decided on two independent 64-bit hashes.
+result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -31,43 +35,49 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from closedstream.llm.common import U, mix, need, powers, prefix_sums, slices, span_hash, staged, unstage
+from closedstream.llm.common import U, eights, mix, need, powers, slices, span_hashes, staged, unstage
 
-LENGTH, GRAM, GROUP_LIMIT = 200, 32, 4096
+LENGTH, GRAM, GROUP_LIMIT, PIECE, SECOND = 200, 32, 4096, 1 << 20, 0x3C6EF372FE94F82B
 _POS = U((1 << 28) - 1)
 
 
-def parse(b: np.ndarray, length: int = LENGTH, gram: int = GRAM):
-    """Phrases of one text: first and last window, trigger place, trigger hash, phrase hash; and the prefix sums."""
-    n = len(b)
-    sums = prefix_sums(b)
-    if n < length:
-        none = np.zeros(0, np.int64)
-        return none, none, none, none.astype(U), none.astype(U), sums
-    inverse = powers(n)[1]
-    h = mix((sums[gram:] - sums[:-gram]) * inverse[: n - gram + 1])
+def _least(b: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
+    """For each window its trigger's place, and the rolling hash of each place. The hash is a polynomial over mixed
+    numbers of eight bytes each, which breaks the patterns that polynomials modulo 2**64 can't tell apart."""
+    pw, inverse = powers(len(b))
+    sums = np.zeros(len(b) - 6, U)
+    np.cumsum(mix(eights(b)[: len(b) - 7].astype(U)) * pw[: len(b) - 7], out=sums[1:])
+    h = mix((sums[gram - 7 :] - sums[: 7 - gram]) * inverse[: len(b) - gram + 1])
     m, w = len(h), length - gram + 1
-    if m <= int(_POS):
-        rank = ((h >> U(28)) << U(28)) | np.arange(m, dtype=U)
-        padded = np.concatenate([rank, np.full(-m % w, ~U(0))]).reshape(-1, w)
-        before = np.minimum.accumulate(padded, axis=1).ravel()
-        after = np.minimum.accumulate(padded[:, ::-1], axis=1)[:, ::-1].ravel()
-        place = (np.minimum(after[: m - w + 1], before[w - 1 : m]) & _POS).astype(np.int64)
-    else:  # places no longer fit beside the hash: same rule in overlapping pieces
-        step = int(_POS) // 2
-        parts = []
-        for i in range(0, m - w + 1, step):
-            piece = h[i : i + step + w - 1]
-            k = np.lib.stride_tricks.sliding_window_view(piece >> U(28), w)
-            parts.append(np.concatenate([k[j : j + 4096].argmin(axis=1) + np.arange(j, min(j + 4096, len(k))) for j in range(0, len(k), 4096)]) + i)
-        place = np.concatenate(parts)
-    first = np.flatnonzero(np.concatenate([[True], place[1:] != place[:-1]]))
-    last = np.concatenate([first[1:], [len(place)]]) - 1
-    p = place[first]
-    phrase = mix(span_hash(sums, first, last + length) + ((p - first).astype(U) << U(32)) + (last - first).astype(U))
-    return first, last, p, h[p], phrase, sums
+    rank = ((h >> U(28)) << U(28)) | np.arange(m, dtype=U)
+    padded = np.concatenate([rank, np.full(-m % w, ~U(0))]).reshape(-1, w)
+    before = np.minimum.accumulate(padded, axis=1).ravel()
+    after = np.minimum.accumulate(padded[:, ::-1], axis=1)[:, ::-1].ravel()
+    return (np.minimum(after[: m - w + 1], before[w - 1 : m]) & _POS).astype(np.int64), h
 
 
+def parse(b: np.ndarray, length: int = LENGTH, gram: int = GRAM, piece: int = PIECE):
+    """Phrases of one text: first and last window, trigger place, trigger hash, phrase hash."""
+    n = len(b) - length + 1
+    if n < 1:
+        none = np.zeros(0, np.int64)
+        return none, none, none, none.astype(U), none.astype(U)
+    firsts, places, triggers, open_ = [], [], [], -1
+    for lo in range(0, n, piece):
+        place, h = _least(b[lo : min(n, lo + piece) + length - 1], length, gram)
+        new = np.flatnonzero(np.concatenate([[place[0] + lo != open_], place[1:] != place[:-1]]))
+        firsts.append(new + lo)
+        places.append(place[new] + lo)
+        triggers.append(h[place[new]])
+        open_ = place[-1] + lo
+    first, p = np.concatenate(firsts), np.concatenate(places)
+    last = np.append(first[1:], n) - 1
+    phrase = np.empty(len(first), U)
+    for i in range(0, len(first), 8192):
+        f, e = first[i : i + 8192], last[i : i + 8192] + length
+        phrase[i : i + 8192] = span_hashes(b[f[0] : e[-1]], f - f[0], e - f[0])
+    phrase = mix(phrase + ((p - first).astype(U) << U(32)) + (last - first).astype(U))
+    return first, last, p, np.concatenate(triggers), phrase
 
 
 def _parses(length: int, gram: int):
@@ -78,7 +88,7 @@ def _parses(length: int, gram: int):
             keys = rows.column(0).to_numpy(zero_copy_only=False)
             out = [[], [], [], []]
             for i in range(len(keys)):
-                _, _, _, trig, phrase, _ = parse(data[offsets[i] : offsets[i + 1]], length, gram)
+                _, _, _, trig, phrase = parse(data[offsets[i] : offsets[i + 1]], length, gram)
                 for to, x in zip(out, (np.full(len(trig), keys[i]), np.arange(len(trig), dtype=np.int32), trig.view(np.int64), phrase.view(np.int64)), strict=True):
                     to.append(x)
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in out], schema=schema)
@@ -96,7 +106,7 @@ def _texts(length: int, gram: int):
             out: list[tuple] = []
             for i, wanted in enumerate(rest):
                 b = data[offsets[i] : offsets[i + 1]]
-                first, last, p, trig, _, _ = parse(b, length, gram)
+                first, last, p, trig, _ = parse(b, length, gram)
                 raw = b.tobytes()
                 for x in wanted or ():
                     k = x["idx"]
@@ -106,35 +116,46 @@ def _texts(length: int, gram: int):
     return run
 
 
-def _windows(b: bytes, at: int, trig: int, length: int) -> np.ndarray:
-    """Keys of a phrase's windows: window bytes, the trigger's place in the window, and the trigger string."""
-    sums = prefix_sums(np.frombuffer(b, np.uint8))
-    i = np.arange(len(b) - length + 1)
-    return mix(span_hash(sums, i, i + length) + (at - i).astype(np.int64).astype(U) * U(0xD6E8FEB86659FD93) + U(trig & (1 << 64) - 1))
+def _ranked(parts: list[np.ndarray]) -> np.ndarray:
+    """Dense ranks of tuples of ranks, in their order."""
+    code = parts[0].astype(U)
+    for p in parts[1:]:
+        most = int(p.max()) + 1
+        if (int(code.max()) + 1) * most >= 1 << 64:
+            code = np.unique(code, return_inverse=True)[1].astype(U)
+        code = code * U(most) + p.astype(U)
+    return np.unique(code, return_inverse=True)[1]
+
+
+def suffix_ranks(b: np.ndarray, length: int) -> np.ndarray:
+    """Rank of the ``length`` bytes from each place on among all such strings, in the order of their bytes."""
+    rank, have = np.unique(eights(b)[: len(b) - 7].astype(U).byteswap(), return_inverse=True)[1], 8
+    while have < length:
+        step = min(have, (length - have + 1) // 2)  # three strings of ``have`` bytes cover the next length
+        to = min(length, 3 * have)
+        n = len(rank) - (to - have)
+        places = [0, step, to - have] if to < 3 * have else [0, have, 2 * have]
+        rank, have = _ranked([rank[x : x + n] for x in places]), to
+    return rank
 
 
 def _pack(flags: np.ndarray) -> bytes:
     return np.packbits(flags).tobytes()
 
 
-def _order(length: int, most: int = 4 << 20):
+def _order(length: int, most: int = 1 << 20):
     """Rows come sorted by trigger string; whole groups are taken together, a few MB at a time."""
     schema = pa.schema([("row_key", pa.int64()), ("idx", pa.int32()), ("hit", pa.binary())])
 
     def solve(held: list[tuple]) -> pa.RecordBatch:
-        keys = [_windows(x[4], x[3], x[1], length) for x in held]
-        flat = np.concatenate(keys)
-        weight = np.repeat(np.array([x[2] for x in held]), [len(k) for k in keys])
-        order = np.argsort(flat, kind="stable")
-        s = flat[order]
-        same = s[1:] == s[:-1]
-        hit = np.zeros(len(s), bool)
-        hit[1:] |= same
-        hit[:-1] |= same
-        flags = np.zeros(len(s), bool)
-        flags[order] = hit
-        flags |= weight > 1
-        ends = np.cumsum([len(k) for k in keys])
+        size = np.array([len(x[4]) for x in held])
+        end = np.cumsum(size)
+        rank = suffix_ranks(np.frombuffer(b"".join(x[4] for x in held), np.uint8), length)
+        windows = size - length + 1
+        ends = np.cumsum(windows)
+        at = np.arange(ends[-1]) + np.repeat(end - size - (ends - windows), windows)  # windows within a phrase
+        rank = rank[at]
+        flags = (np.bincount(rank)[rank] > 1) | np.repeat(np.array([x[2] for x in held]) > 1, windows)
         return pa.RecordBatch.from_arrays([pa.array([x[0][0] for x in held], pa.int64()), pa.array([x[0][1] for x in held], pa.int32()), pa.array([_pack(f) for f in np.split(flags, ends[:-1])], pa.binary())], schema=schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -155,13 +176,18 @@ def _order(length: int, most: int = 4 << 20):
 
 
 def _exploded(length: int):
-    schema = pa.schema([("row_key", pa.int64()), ("idx", pa.int32()), ("copies", pa.int64()), ("keys", pa.list_(pa.int64()))])
+    kind = pa.list_(pa.int64())
+    schema = pa.schema([("row_key", pa.int64()), ("idx", pa.int32()), ("copies", pa.int64()), ("keys", kind), ("seconds", kind)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = list(zip(*(c.to_pylist() for c in batch.columns), strict=True))
-            keys = [_windows(r[6], r[5], r[2], length).view(np.int64) for r in rows]
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32()), pa.array([r[3] for r in rows], pa.int64()), pa.array(keys, pa.list_(pa.int64()))], schema=schema)
+            keys = [[], []]
+            for r in rows:
+                b, i = np.frombuffer(r[6], np.uint8), np.arange(len(r[6]) - length + 1)
+                for to, salt in zip(keys, (0, SECOND), strict=True):
+                    to.append(span_hashes(b, i, i + length, salt).view(np.int64))
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32()), pa.array([r[3] for r in rows], pa.int64()), *(pa.array(k, kind) for k in keys)], schema=schema)
 
     return run
 
@@ -211,7 +237,8 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, grou
     wanted = entries.groupBy("r.row_key").agg(F.collect_list(F.struct(F.col("r.idx").alias("idx"), "copies", (F.col("phrases") > group_limit).alias("large"))).alias("rest"))
     texts = staged(src.join(wanted, "row_key").select("row_key", "text", "rest").mapInArrow(_texts(length, gram), "row_key long, idx int, trig long, copies long, large boolean, at int, bytes binary"), "pfp-rest")
     small = texts.filter("not large").repartition("trig").sortWithinPartitions("trig").mapInArrow(_order(length), "row_key long, idx int, hit binary")
-    each = texts.filter("large").mapInArrow(_exploded(length), "row_key long, idx int, copies long, keys array<long>").select("row_key", "idx", "copies", F.posexplode("keys").alias("i", "key"))
+    each = texts.filter("large").mapInArrow(_exploded(length), "row_key long, idx int, copies long, keys array<long>, seconds array<long>")
+    each = each.select("row_key", "idx", "copies", F.posexplode(F.arrays_zip("keys", "seconds")).alias("i", "key"))
     twice = each.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("key")
     large = each.filter("copies = 1").join(twice, "key", "left_semi").groupBy("row_key", "idx").agg(F.collect_list("i").alias("at"))
     none = lambda kind: F.lit(None).cast(kind)

@@ -76,7 +76,7 @@ def test_linear_scores(docs, labels):
 
 def test_deobfuscation():
     counts = np.ones((27, 27, 27))
-    r = toxicity.restorer(counts, frozenset({"idiot", "clown"}))
+    r = toxicity.restorer(counts, {"idiot": 1, "clown": 1})
     assert r.decode("1d10t") == "idiot" and r.decode("cl0wn") == "clown" and r.decode("idiooot") == "idiot"
     text = b"you c l o w n"
     f = toxicity.features(np.frombuffer(text, np.uint8), np.array([0, len(text)]), r)[0]
@@ -171,7 +171,7 @@ def test_mixing(docs):
     for d, t, lang, source, *_ in ROWS:
         size[source] += len(WORD.findall((t or "").encode()))
     assert len(rows) == len(ROWS)
-    assert all(r.taken <= 3 * r.size and 0 <= r.shard < 8 for r in rows)
+    assert all(r.taken == len(r.shards) * r.size <= 3 * r.size and all(0 <= x < 8 for x in r.shards) for r in rows)
     order = sorted(size, key=lambda s: (s is None, (s or "").encode()))
     weight = {s: (5, 2, 1)[i % 3] for i, s in enumerate(order)}
     target, open_ = {}, set(order)
@@ -191,6 +191,25 @@ def test_mixing(docs):
     assert mixing.mixed(docs.limit(0)).count() == 0
 
 
+def test_splitting_tree_follows_the_multivariate_hypergeometric_law(spark):
+    """Left counts of the root over many seeds: mean and variance of the law, whole quotas, halves of each node."""
+    quotas = {"a": 40, "b": 25, None: 7}
+    rows = [(s, "%03x" % i, 1, False) for s, n in quotas.items() for i in range(n)]
+    copies = spark.createDataFrame(rows, "source string, block string, copy int, partial boolean").cache()
+    seen = []
+    deep = Counter(r.shard for r in mixing.dealt(copies, 2, 1, "deep").collect())
+    assert sorted(deep.values()) == [18, 18, 18, 18]
+    for seed in range(24):
+        got = mixing.dealt(copies, 1, 1, f"s{seed}").collect()
+        count = Counter((r.source, r.shard) for r in got)
+        assert len(got) == len(rows) and {s: sum(n for (x, _), n in count.items() if x == s) for s in quotas} == quotas
+        assert Counter(r.shard for r in got) == {0: 36, 1: 36}
+        seen.append(count["a", 0])
+    n, k, total = 36, 40, 72
+    mean, var = n * k / total, n * k / total * (1 - k / total) * (total - n) / (total - 1)
+    assert abs(np.mean(seen) - mean) < 4 * (var / 24) ** 0.5 and 0.3 * var < np.var(seen) < 2.2 * var  # fixed shares have no variance
+
+
 def test_language(spark, docs):
     path = vocabulary("piece_bpe_32k.model")
     rng = random.Random(3)
@@ -263,7 +282,7 @@ def test_near_dedup_links_in_large_nodes(spark):
         rows += [(len(rows) + i, shared + " " + prose(rng, 10 if i < 2 else 30)) for i in range(16)]
     truth = truth_components(rows)[1]
     assert sum(d != c for d, c in truth.items()) == 30
-    got = near_dedup.deduplicated(spark.createDataFrame(rows, "doc_id long, text string"), trees=3, small=2).collect()
+    got = near_dedup.deduplicated(spark.createDataFrame(rows, "doc_id long, text string"), small=2).collect()
     assert {r.doc_id: r.component_id for r in got} == truth
 
 
