@@ -83,6 +83,14 @@ def unstage(df: DataFrame) -> None:
         remove(df.sparkSession, path)
 
 
+def settle(spark: SparkSession) -> None:
+    """Between stages: Python and the driver's JVM let go of plans, broadcasts and shuffles that nothing names any more."""
+    import gc
+
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def importable(spark: SparkSession) -> None:
     """Workers must be able to import this library wherever the driver found it, and get batches of bounded size."""
     import os

@@ -185,20 +185,18 @@ def joining(ids: np.ndarray, label: np.ndarray, sets: list[np.ndarray], columns:
 
 def exhaustive(members: DataFrame, docs: DataFrame) -> DataFrame:
     """Links that join components within large leaves (path, id, component, blocks)."""
-    import pandas as pd
-
     texts = texts_of(docs, members.select(F.col("id").alias("doc_id")))
     sets = staged(texts.mapInArrow(_sets, "id long, shingles binary"), "near-sets")
     unstage(texts)
     m = members.withColumn("b", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     m = m.select("path", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "id", "component").join(sets, "id")
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        label = pdf["component"].to_numpy()
-        found = joining(pdf["id"].to_numpy(), label, [np.frombuffer(x, U) for x in pdf["shingles"]]) if len(set(label)) > 1 else []
-        return pd.DataFrame(found, columns=["a", "b"])
+    def run(rows: pa.Table) -> pa.Table:
+        label = rows["component"].to_numpy()
+        found = joining(rows["id"].to_numpy(), label, [np.frombuffer(x.as_py(), U) for x in rows["shingles"]]) if len(np.unique(label)) > 1 else []
+        return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
 
-    out = staged(m.groupBy("path", "i", "j").applyInPandas(run, "a long, b long"), "near-links")
+    out = staged(m.groupBy("path", "i", "j").applyInArrow(run, "a long, b long"), "near-links")
     unstage(sets)
     return out
 
@@ -237,7 +235,9 @@ def links_and_classes(docs: DataFrame, trees: int = TREES, depth: int = DEPTH, s
     m = staged(m.join(open_, "path"), "near-leaves")
     if not m.isEmpty():
         links = links.unionByName(exhaustive(m, docs))
-    return sigs.join(classes.drop("sig"), key, "left").select("doc_id", "n_shingles", F.coalesce("id", "doc_id").alias("class_id")), links
+    # Sets without shingles are in no class; a key of their own keeps them from meeting in one task.
+    spread = sigs.drop("sig").withColumn("k1", F.when(F.col("n_shingles") > 0, F.col("k1")).otherwise(F.xxhash64("doc_id")))
+    return spread.join(classes.drop("sig"), key, "left").select("doc_id", "n_shingles", F.coalesce("id", "doc_id").alias("class_id")), links
 
 
 def deduplicated(docs: DataFrame, trees: int = TREES, depth: int = DEPTH, small: int = SMALL) -> DataFrame:

@@ -149,11 +149,15 @@ def test_encoder_equals_tokenizer():
 def test_decontamination(spark, docs):
     w = PASSAGE.split()
     shuffled = " ".join(w[30:] + w[:30])
-    items = spark.createDataFrame([(1, PASSAGE.upper(), 5), (2, shuffled, 5), (3, "four words are few", 5), (4, None, 5), (5, prose(random.Random(99), 40), 5)], "item_id long, text string, doc_id long")
+    items = spark.createDataFrame([(1, PASSAGE.upper(), 5), (2, shuffled, 5), (3, "four words are few", 5), (6, "One two, THREE", 5), (7, PASSAGE, 5), (8, "", 5), (4, None, 5), (5, prose(random.Random(99), 40), 5)], "item_id long, text string, doc_id long")
     truth = {r[0] for r in ROWS if r[1] and PASSAGE in r[1]}
     got = decontaminate.matches(docs, items).collect()
-    assert {(r.doc_id, r.item_id) for r in got} == {(d, i) for d in truth for i in (1, 2)} and all(r.coverage == 1 for r in got)
-    assert {(r.doc_id, r.item_id) for r in decontaminate.matches(docs, items, block=50).collect()} == {(d, i) for d in truth for i in (1, 2)}
+    short = {(r[0], 6) for r in ROWS if r[1] == "one two three"}
+    assert {(r.doc_id, r.item_id) for r in got} == {(d, i) for d in truth for i in (1, 2, 7)} | short and all(r.coverage == 1 for r in got)
+    assert {(r.doc_id, r.item_id) for r in decontaminate.matches(docs, items, block=50).collect()} == {(d, i) for d in truth for i in (1, 2, 7)} | short
+    kept = decontaminate.clean(docs, items)
+    bad = truth | {d for d, _ in short}
+    assert kept.columns == docs.columns and sorted(r.doc_id for r in kept.collect()) == sorted(r[0] for r in ROWS if r[0] not in bad)
     assert decontaminate.matches(docs.limit(0), items).count() == 0 and decontaminate.matches(docs, items.limit(0)).count() == 0
 
 
@@ -165,6 +169,53 @@ def test_greedy_tiles():
     assert got == [(0, 0, 7), (11, 7, 2)]
 
 
+def plain_tiles(text, item, seed):
+    """Greedy tiling by the definition: the longest common runs of unmarked words, leftmost diagonals first."""
+    a, b, out = [False] * len(text), [False] * len(item), 0
+    while True:
+        best, found = seed - 1, []
+        for i in range(len(text)):
+            for j in range(len(item)):
+                n = 0
+                while i + n < len(text) and j + n < len(item) and text[i + n] == item[j + n] and not a[i + n] and not b[j + n]:
+                    n += 1
+                if n > best:
+                    best, found = n, []
+                if n == best and n >= seed:
+                    found.append((i - j, i, j))
+        if not found:
+            return out
+        for _, i, j in sorted(found):
+            if not any(a[i : i + best]) and not any(b[j : j + best]):
+                a[i : i + best] = b[j : j + best] = [True] * best
+                out += best
+
+
+def test_decontamination_equals_plain_tiling(spark):
+    rng = random.Random(8)
+    stock = prose(rng, 9).split()  # a stock phrase of every item
+    items = [stock + prose(rng, rng.randint(0, 25)).split() for _ in range(25)] + [["it"], ["of", "the"]]
+    texts = []
+    for _ in range(60):
+        w = prose(rng, 20).split()
+        for _ in range(rng.randint(0, 4)):
+            x = rng.choice(items)
+            i = rng.randint(0, len(x))
+            w[rng.randint(0, 20) : 0] = x[i : i + rng.randint(1, 20)]
+        texts.append(w)
+    d = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)] + [(None, " ".join(items[3]))], "doc_id long, text string")
+    b = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(items)], "item_id long, text string")
+    truth = {}
+    for i, w in [*enumerate(texts), (None, items[3])]:
+        for j, x in enumerate(items):
+            share = plain_tiles(w, x, min(5, len(x))) / len(x)
+            if share >= 0.5:
+                truth[i, j] = share
+    got = {(r.doc_id, r.item_id): r.coverage for r in decontaminate.matches(d, b).collect()}
+    assert got.keys() == truth.keys() and all(abs(got[k] - truth[k]) < 1e-9 for k in got) and len(got) > 20
+    assert {r.doc_id for r in decontaminate.clean(d, b).collect()} == set(range(60)) - {i for i, _ in truth}
+
+
 def test_mixing(docs):
     rows = mixing.mixed(docs).collect()
     size = Counter()
@@ -304,19 +355,67 @@ def test_exhaustive_joining():
     assert near_dedup.joining(np.array([1, 2, 3]), np.array([1, 2, 3]), sets) == [(1, 2)]
 
 
-def test_pipeline(spark, data):
+def test_pipeline_equals_a_plain_version(spark, data):
+    """Each stage on all its predecessor kept, against brute force; with null ids, repeated rows and rows that share an id."""
     import corpus_pipeline
+    from tokenizers import Tokenizer
 
-    docs = spark.read.parquet(f"{data}/documents.parquet")
-    names = docs.columns
-    kept = docs
+    table = spark.read.parquet(f"{data}/documents.parquet")
+    names = table.columns
+    base = [tuple(r) for r in table.collect()]
+    bench = [r.text for r in spark.read.parquet(f"{data}/benchmark.parquet").collect()]
+    extra = [(None, base[3][1], "en", "s", 1), (None, "no id " + base[7][1], "en", "s", 1), (None, "no id " + base[7][1], "en", "s", 1), (None, base[9][1] + " " + bench[0], "en", "s", 1), (None, None, None, None, None), base[5], base[5], (base[6][0], base[40][1] + " other", "en", "s", 2)]
+    docs = spark.createDataFrame(base + extra, table.schema).withColumn("text_b", F.lit(1))
+    kept = {}
     for name, stage in corpus_pipeline.STAGES[:-1]:
-        before, kept = kept, stage(spark, kept, data).cache()
-        assert kept.columns == names
-        if name != "mix":
-            assert kept.join(before, "doc_id", "left_anti").count() == 0 and 0 < kept.count() <= before.count()
-    out = corpus_pipeline.STAGES[-1][1](spark, kept, data)
-    assert out.count() == kept.count()
+        docs = stage(spark, docs, data).cache()
+        assert docs.columns == names
+        kept[name] = [tuple(r) for r in docs.collect()]
+    model = quality.fitted(spark.createDataFrame(base + extra, table.schema), spark.read.parquet(f"{data}/labels.parquet"))
+    plain = lambda t: np.frombuffer((t or "").encode(), np.uint8)
+    good = [r for r in base + extra if model.score(quality.features(plain(r[1]), np.array([0, len(plain(r[1]))]))[0]) >= quality.THRESHOLD]
+    assert Counter(kept["quality"]) == Counter(good)
+
+    one = sorted(set(good), key=lambda r: (r[0] is None, r[0] or 0))  # rows of one id and text are one document
+    keys = [(i, r) for i, r in enumerate(one)]
+    sets, part = truth_components([(i, r[1]) for i, r in keys])
+    by_id = {}
+    for i, r in keys:  # rows that share an id are one document too
+        by_id.setdefault(r[0] if r[0] is not None else ("none", r[1]), []).append(i)
+    up = dict(part)
+    for same in by_id.values():
+        for i in same[1:]:
+            a, b = sorted((up[same[0]], up[i]))
+            up = {k: a if v == b else v for k, v in up.items()}
+    first = {}
+    for i, r in keys:
+        first.setdefault(up[i], r[0] if r[0] is not None else ("none", r[1]))
+    unique = [r for i, r in keys if (r[0] if r[0] is not None else ("none", r[1])) == first[up[i]]]
+    assert Counter(kept["near_dedup"]) == Counter(unique)
+
+    words = lambda t: LETTERS.findall(low(t))
+    clean = []
+    for r in unique:
+        w, hit = words(r[1]), False
+        five = {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+        for t in bench:
+            x = words(t)
+            if any(tuple(x[i : i + 5]) in five for i in range(len(x) - 4)) and plain_tiles(w, x, 5) >= 0.5 * len(x):
+                hit = True
+        if not hit:
+            clean.append(r)
+    assert Counter(kept["decontaminate"]) == Counter(clean)
+
+    taken = Counter({(r.doc_id, r.size): len(r.shards) for r in mixing.mixed(spark.createDataFrame(clean, table.schema)).collect()})
+    got = Counter((r[0], len(WORD.findall((r[1] or "").encode()))) for r in kept["mix"])
+    assert got == Counter({k: n for k, n in taken.items() if n}) and set(kept["mix"]) <= set(clean)
+
+    t = Tokenizer.from_file(vocabulary("word_bpe_49k.json"))
+    rows = corpus_pipeline.STAGES[-1][1](spark, docs, data).collect()
+    truth = Counter((r[0], n, c) for r in kept["mix"] for ids in [[*t.encode(r[1] or "", add_special_tokens=False).ids, 1]] for n, c in [(len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()))])
+    assert Counter((r.doc_id, r.n_tokens, r.ids_crc32) for r in rows) == truth
+    rows.sort(key=lambda r: r.start)
+    assert [r.start for r in rows] == [0, *np.cumsum([r.n_tokens for r in rows])[:-1].tolist()]
 
 
 def test_mixing_query_equals_sql(spark, data):
