@@ -10,7 +10,7 @@ The splitting tree deals these copies among ``2 ** depth`` output shards. At eac
 are put in one random order and the first half goes left, so the numbers of each source on the left follow the
 multivariate hypergeometric law given the node's. A document is taken once for each shard that drew a copy of its
 block; rows within a shard are ordered by a second digest (local shuffle). Ranks within a node come from counts by the
-leading digits of the random key, a table of at most ``2 ** depth * 16 ** digits`` rows, so no node is ordered in one task.
+leading two digits of the random key, a table of at most ``2 ** depth * 256`` rows, so no node is ordered in one task.
 
 Only tables of sources, and of blocks of one source (at most ``16 ** digits``), are ordered as a whole. Defined cases:
 null texts have size 0; a null source is a source, the last one; repeated rows of one id and size are taken alike; no
@@ -59,11 +59,11 @@ def digest(seed: str, *cols: Column) -> Column:
 
 def dealt(copies: DataFrame, depth: int, digits: int, seed: str) -> DataFrame:
     """Block copies (source, block, copy, partial) with the shard that each is dealt to."""
-    out = copies.withColumn("shard", F.lit(0))
+    out, digits = copies.withColumn("shard", F.lit(0)), min(digits, 2)
     for level in range(depth):
         key = digest(f"{seed}/{level}", F.col("source").isNull().cast("int"), F.col("source"), F.col("block"), F.col("copy"))
         out = out.withColumn("key", key).withColumn("head", F.substring("key", 1, digits))
-        heads = out.groupBy("shard", "head").agg(F.count(F.lit(1)).alias("n"))  # at most 2 ** level * 16 ** digits rows
+        heads = out.groupBy("shard", "head").agg(F.count(F.lit(1)).alias("n"))  # at most 2 ** level * 256 rows
         node = Window.partitionBy("shard")
         before = F.coalesce(F.sum("n").over(node.orderBy("head").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
         heads = heads.select("shard", "head", before.alias("before_head"), F.sum("n").over(node).alias("total"))

@@ -44,7 +44,7 @@ def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return licenses.scan(table(spark, sf_dir, "documents")).drop("coverage")
+    return licenses.scan(table(spark, sf_dir, "documents")).drop("spans")
 
 
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

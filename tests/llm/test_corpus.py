@@ -106,8 +106,47 @@ def test_matching_statistics():
     inside = {tuple(s[i:j]) for s in seqs for i in range(12) for j in range(i + 1, 13)}
     for i, (state, n) in enumerate(a.statistics(text)):
         assert n == max((k for k in range(min(i + 1, 12) + 1) if k == 0 or tuple(text[i + 1 - k : i + 1]) in inside))
-        for k, e in a.ends[state].items() if n else ():
-            assert seqs[k][e - n : e] == text[i + 1 - n : i + 1]
+        for k, ends in a.ends[state].items() if n else ():
+            assert ends == {e for e in range(n, 13) if seqs[k][e - n : e] == text[i + 1 - n : i + 1]}
+    truth = {}
+    for k, s in enumerate(seqs):
+        for i in range(200):
+            for j in range(12):
+                n = 0
+                while i + n < 200 and j + n < 12 and text[i + n] == s[j + n]:
+                    n += 1
+                if n >= 3 and not (i and j and text[i - 1] == s[j - 1]):
+                    truth.setdefault(k, set()).add((i + n, j + n, n))
+    assert {k: set(m) for k, m in a.matches(text, 3).items()} == truth
+
+
+def test_best_chain():
+    import itertools
+
+    rng = random.Random(6)
+    for _ in range(200):
+        ms = sorted({(rng.randint(4, 30), rng.randint(4, 12), rng.randint(2, 4)) for _ in range(rng.randint(1, 6))})
+        best = 0
+        for r in range(1, len(ms) + 1):
+            for way in itertools.combinations(ms, r):
+                total = way[0][2]
+                for (pi, pe, pn), (i, e, n) in zip(way, way[1:]):
+                    if not (pi < i and pe < e and pi - pn < i - n and pe - pn < e - n and pi >= i - n - 5):
+                        break
+                    total += n - max(0, pi - (i - n), pe - (e - n))
+                else:
+                    best = max(best, total)
+        n, start, end = licenses.chain(ms, 5)
+        assert n == best and start < end
+
+
+def test_license_in_two_templates_and_repeats(spark):
+    """A notice that ends inside a longer template still covers the short one; far-apart pieces are no chain."""
+    words = licenses.TEMPLATES["bsd:grant"].split()
+    texts = ["licensed under the apache license version 2 0 the license", " ".join(words[:9]) + " x" * 200 + " " + " ".join(words[9:]), " ".join(words[:9]) + " x" * 10 + " " + " ".join(words[9:])]
+    rows = {r.doc_id: r for r in licenses.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert "apache-2:notice" in {s.template for s in rows[0].spans}
+    assert rows[1].labels == "" and rows[2].labels == "bsd" and [(s.start, s.end) for s in rows[2].spans if s.template == "bsd:grant"] == [(0, len(words) + 10)]
 
 
 def test_orc_round_trip(spark, docs, tmp_path):
@@ -284,18 +323,42 @@ def test_neighbours(spark):
     v[50:90] = v[0]
     rows = [(i, x.tolist(), "a") for i, x in enumerate(v)] + [(1000, None, ""), (1100, [0.0] * 8, ""), (1200, [float("nan")] * 8, ""), (1300, [1.0, None] * 4, ""), (1400, [1.0], ""), (None, [1.0] * 8, "")]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, q string")
-    got = {(r.query_id, r.rank): (r.vec_id, r.score) for r in neighbours.nearest(df, rounds=1).collect()}
+    got = {(r.query_id, r.rank): (r.vec_id, r.score) for r in neighbours.nearest(df).collect()}
     x = v.astype(float)
     assert {q for q, _ in got} == {0, 100, 200, 300}
     for q in (0, 100, 200, 300):
         d = np.sqrt(((x - x[q]) ** 2).sum(axis=1))
         best = [i for i in np.lexsort((np.arange(400), d)) if i != q][:10]
         assert [got[(q, k + 1)][0] for k in range(10)] == best and all(abs(got[(q, k + 1)][1] - d[i]) < 1e-12 for k, i in enumerate(best))
-    few = {(r.query_id, r.vec_id) for r in neighbours.nearest(df.filter("vec_id in (0, 1, 2)"), rounds=1).collect()}
+    few = {(r.query_id, r.vec_id) for r in neighbours.nearest(df.filter("vec_id in (0, 1, 2)")).collect()}
     assert few == {(0, 1), (0, 2)}
     assert neighbours.nearest(df.limit(0)).count() == 0
 
 
+def test_descent_makes_the_graph(spark):
+    """From blocks of a hundredth of the nodes: recall needs the rounds of descent, and they end by themselves."""
+    rng = np.random.default_rng(2)
+    v = rng.normal(size=(3000, 12)).astype(np.float32)
+    df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<float>")
+    x = v.astype(float)
+    truth = {q: set([i for i in np.argsort(((x - x[q]) ** 2).sum(axis=1)) if i != q][:10]) for q in range(0, 3000, 100)}
+    nodes = df.selectExpr("vec_id AS id", "cast(embedding AS array<double>) AS d").mapInArrow(neighbours._pack, "id long, p binary").cache()
+
+    def recall(graph):
+        near = {}
+        for r in graph.filter("u % 100 = 0").collect():
+            near.setdefault(r.u, []).append((r.w, r.v))
+        return np.mean([len({i for _, i in sorted(near.get(q, []))[:10]} & t) / 10 for q, t in truth.items()])
+
+    first = neighbours.start(nodes, 12, block=30)
+    rough, done = recall(first), recall(neighbours.descend(nodes, first, 12))
+    assert rough < 0.6 and done > 0.93 and done > rough + 0.3
+    got = {}
+    for r in neighbours.nearest(df).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    assert np.mean([len(got[q] & t) / 10 for q, t in truth.items()]) > 0.95
+
+
 def truth_components(rows):
     sets = {}
     for d, t, *_ in rows:
