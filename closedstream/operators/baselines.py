@@ -12,29 +12,30 @@ from closedstream.functions.storage import importable
 
 @dataclass
 class LabelledBatchBaseline:
-    """Ordered labelled trees, no increments. With equal labels it mines what the unlabelled miners do."""
+    """Labelled trees, ordered or unordered, no increments. With equal labels it mines what the unlabelled miners do."""
 
     max_size: int = 4
     min_sup: int = 1
+    kind: str = "ordered"
 
     def mine(self, txns: DataFrame) -> DataFrame:
         """code, labels, size, support of closed patterns of at most ``max_size`` nodes. No compaction: transactions one by one."""
         importable(txns.sparkSession)
-        size = self.max_size
+        size, kind = self.max_size, self.kind
         schema = "code array<int>, labels array<string>"
 
         def below(batches):
             import pandas as pd
 
             for b in batches:
-                rows = [(list(c), list(l)) for code, labels in zip(b["code"], b["labels"]) for c, l in P.labelled(tuple(int(x) for x in code), tuple(labels), size)]
+                rows = [(list(c), list(l)) for code, labels in zip(b["code"], b["labels"]) for c, l in P.labelled(tuple(int(x) for x in code), tuple(labels), size, kind)]
                 yield pd.DataFrame(rows, columns=["code", "labels"])
 
         def up(batches):
             import pandas as pd
 
             for b in batches:
-                rows = [(list(c), list(l), s) for code, labels, s in zip(b["code"], b["labels"], b["support"]) for c, l in P.labelled_reductions(tuple(int(x) for x in code), tuple(labels))]
+                rows = [(list(c), list(l), s) for code, labels, s in zip(b["code"], b["labels"], b["support"]) for c, l in P.labelled_reductions(tuple(int(x) for x in code), tuple(labels), kind)]
                 yield pd.DataFrame(rows, columns=["code", "labels", "above"])
 
         labelled = txns if "labels" in txns.columns else txns.withColumn("labels", F.transform("code", lambda x: F.lit("x")))

@@ -43,6 +43,13 @@ def sigma(txns: DataFrame, kind: str) -> DataFrame:
     return every.join(below, "code", "left_anti")
 
 
+def sigma_itemset(txns: DataFrame, *keys: str) -> DataFrame:
+    """For each group of transactions the items common to all: one set, by counts of items against counts of transactions."""
+    n = txns.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n"))
+    items = txns.select(*keys, F.explode(F.array_distinct("code")).alias("_i")).groupBy(*keys, "_i").agg(F.count(F.lit(1)).alias("_c"))
+    return items.join(n, list(keys)).filter("_c = _n").groupBy(*keys).agg(F.array_sort(F.collect_list("_i")).alias("code"))
+
+
 def closure(txns: DataFrame, kind: str, pattern: P.Code) -> DataFrame:
     """Maximal common subpatterns of the transactions that contain the pattern."""
     return sigma(tau(txns, kind, [pattern]), kind)

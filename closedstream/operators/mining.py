@@ -3,7 +3,9 @@
 Frequent patterns come in three equivalent ways. ``enumerate``: each distinct shape lists its subpatterns once, and one
 aggregation sums weights; right for small shapes. ``occurrence``: occurrences grow level by level by joins with the
 nodes of their shape, infrequent patterns stop growing. ``candidates``: each level's candidates, grown from the frequent
-ones, are tested against shapes; right where a shape has very many occurrences of few patterns.
+ones, are tested against shapes; right where a shape has very many occurrences of few patterns. ``auto`` estimates the
+number of occurrences on a sample of shapes and takes one of the three. Listing more than a bounded number of subpatterns
+of one shape is an error that says so.
 """
 
 from __future__ import annotations
@@ -38,9 +40,37 @@ def sized(df: DataFrame, kind: str) -> DataFrame:
     return df.withColumn("size", n.cast("int"))
 
 
+def estimate(shapes: DataFrame, max_size: int | None = None, sample: int = 20_000) -> tuple[float, float]:
+    """(largest, sum) of the occurrences of the shapes' subtrees, from at most about ``sample`` shapes, scaled up."""
+    importable(shapes.sparkSession)
+    n = shapes.count()
+    part = shapes.select("code") if n <= sample else shapes.select("code").sample(sample / n, seed=1)
+
+    def run(batches: Iterator) -> Iterator:
+        import pandas as pd
+
+        for b in batches:
+            yield pd.DataFrame({"n": [P.occurrences(tuple(int(x) for x in c), max_size) for c in b["code"]]})
+
+    r = part.mapInPandas(run, "n double").agg(F.max("n").alias("top"), F.sum("n").alias("total")).first()
+    return r.top or 0.0, (r.total or 0.0) * max(1.0, n / sample)
+
+
+def choose(shapes: DataFrame, kind: str = "ordered", min_sup: int = 1, max_size: int | None = None, most: float = 50_000, rows: float = 5e7) -> str:
+    """The strategy for some shapes. Few occurrences a shape: list them. Many, but few in all: grow them level by level and
+    prune, if there is something to prune by. Else test candidates."""
+    if kind not in ("ordered", "unordered"):
+        top = shapes.agg(F.max(F.size("code"))).first()[0] or 0
+        return "enumerate" if top <= 15 or max_size is not None and top**max_size <= most else "candidates"
+    top, total = estimate(shapes, max_size)
+    return "enumerate" if top <= most else "occurrence" if total <= rows and min_sup > 1 else "candidates"
+
+
 def frequent(shapes: DataFrame, kind: str = "ordered", min_sup: int = 1, max_size: int | None = None, strategy: str = "enumerate", prune: bool = True) -> DataFrame:
     """code, size, support of every pattern with at least ``min_sup`` transactions (and at most ``max_size`` nodes)."""
     importable(shapes.sparkSession)
+    if strategy == "auto":
+        strategy = choose(shapes, kind, min_sup, max_size)
     if strategy == "enumerate" or kind in ("itemset", "sequence") and strategy == "occurrence":
         each = shapes.select(F.explode(trees.subpatterns_of(kind, max_size)("code")).alias("code"), "weight")
         found = each.groupBy("code").agg(F.sum("weight").alias("support")).filter(F.col("support") >= min_sup)

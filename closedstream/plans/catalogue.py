@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from closedstream.functions import trees
-from closedstream.functions.storage import importable
+from closedstream.functions.storage import importable, shared_folder
 from closedstream.operators import galois, maintain, mining
 from closedstream.operators.baselines import LabelledBatchBaseline
 from closedstream.operators.relaxed import Linear, Logarithmic, bounds
@@ -34,7 +34,7 @@ def shown(df: DataFrame, *cols: str) -> DataFrame:
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    return f"{spark.conf.get('spark.checkpoint.dir', None) or spark.conf.get('spark.sql.warehouse.dir')}/{name}-{uuid.uuid4().hex}"
+    return shared_folder(spark, f"{name}-{uuid.uuid4().hex}")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -69,7 +69,7 @@ def tree_stats(spark, sf_dir):
     return trees.stats(src.order_trees(spark, sf_dir)).groupBy("n_nodes", "height", "leaves", "root_children").agg(F.count(F.lit(1)).alias("trees"))
 
 
-@query()
+@query(f"WITH {O.canonical(O.ORDERS)} SELECT {O.text('canon.code')} AS code, CAST(sum(w) AS BIGINT) AS weight FROM canon JOIN shapes USING (sid) GROUP BY 1")
 def canonical_shapes(spark, sf_dir):
     return shown(mining.compact(src.order_trees(spark, sf_dir), "unordered"))
 
@@ -98,7 +98,10 @@ def contain_unordered(spark, sf_dir):
     return _containing(spark, sf_dir, "unordered", (0, 1, 1, 2))
 
 
-@query()
+_STOP = "b AS (SELECT sid, pos, coalesce(list_min(list_filter(range(pos + 1, len(shape) + 1), lambda j: shape[j] <= shape[pos])), len(shape) + 1) AS stop FROM shapes, unnest(range(1, len(shape) + 1)) AS t(pos))"
+
+
+@query(f"WITH {O.ORDERS}, {O.SHAPES}, {_STOP} {_PAIR} (SELECT 1 FROM b r JOIN b x ON x.sid = r.sid AND x.pos > r.pos AND x.pos < r.stop JOIN b y ON y.sid = r.sid AND y.pos >= x.stop AND y.pos < r.stop WHERE r.sid = c.sid AND y.stop > y.pos + 1)")
 def contain_embedded(spark, sf_dir):
     return _containing(spark, sf_dir, "embedded", (0, 1, 1, 2))
 
@@ -109,12 +112,15 @@ def itemset_contain(spark, sf_dir):
     return src.itemsets(spark, sf_dir).filter(F.size(F.array_except(pattern, F.col("code"))) == 0).select("tid")
 
 
-@query()
+@query(f"WITH {O.HOURS} SELECT DISTINCT a.user_id, a.day FROM u a JOIN u b ON a.user_id = b.user_id AND a.day = b.day AND b.h > a.h WHERE a.k = 1 AND b.k = 2")
 def sequence_contain(spark, sf_dir):
     return galois.tau(src.sequences(spark, sf_dir), "sequence", [(1, -1, 2)]).select("user_id", "day")
 
 
-@query()
+_LEAF = "SELECT DISTINCT list_concat(list_append(c[1:i - 1], d), c[i:4]) AS g, i FROM (SELECT [0, 1, 2, 1] AS c), range(2, 6) r(i), range(1, 5) s(d) WHERE d <= c[i - 1] + 1 AND (i = 5 OR c[i] <= d)"
+
+
+@query(f"SELECT 'anywhere' AS place, array_to_string(g, ',') AS code FROM (SELECT DISTINCT g FROM ({_LEAF})) UNION ALL SELECT 'right_spine', array_to_string(g, ',') FROM ({_LEAF}) WHERE i = 5 UNION ALL SELECT 'root', array_to_string(list_prepend(0, list_transform([0, 1, 2, 1], lambda x: x + 1)), ',')")
 def pattern_growth(spark, sf_dir):
     importable(spark)
     from closedstream.functions import patterns as P
@@ -160,6 +166,11 @@ def shape_weights_orders(spark, sf_dir):
     return shown(mining.compact(src.order_trees(spark, sf_dir)))
 
 
+def _sparse(spark, sf_dir):
+    """Orders as sets of suppliers modulo 200: few sets share much, so closed and frequent differ."""
+    return src.itemsets(spark, sf_dir, 200)
+
+
 def _frequent(source, kind, k, strategy, least=10):
     def run(spark, sf_dir):
         return shown(mining.frequent(mining.compact(source(spark, sf_dir), kind), kind, least, k, strategy))
@@ -189,7 +200,7 @@ def closed_sessions_k5(spark, sf_dir):
     return shown(mining.BatchClosedMiner("ordered", 10, K5).mine(src.session_trees(spark, sf_dir)), "code", "size", "support")
 
 
-@query()
+@query(O.closed_sql(O.SESSIONS, 99, 1))
 def closed_sessions_full(spark, sf_dir):
     return flagship(spark, sf_dir)
 
@@ -205,24 +216,29 @@ def expand_equals_frequent(spark, sf_dir):
     return shown(mining.sized(maintain.expand(closed, "ordered", K5), "ordered"), "code", "size", "support")
 
 
-@query(f"WITH {O.itemset_supports(largest=3)} {O.CLOSED_SETS}")
+@query(f"WITH {O.itemset_supports(least=2)} {O.CLOSED_SETS}")
 def closed_itemsets(spark, sf_dir):
-    return shown(mining.BatchClosedMiner("itemset", 1, 3).mine(src.itemsets(spark, sf_dir)), "code", "size", "support")
+    return shown(mining.BatchClosedMiner("itemset", 2).mine(_sparse(spark, sf_dir)), "code", "size", "support")
 
 
-@query(f"WITH {O.itemset_supports('TRUE', 3)} SELECT array_to_string(items, ',') AS code, CAST(len(items) AS INTEGER) AS size, support FROM f WHERE support >= 10")
+@query(f"WITH {O.itemset_supports(least=2, largest=3)} {O.CLOSED_SETS}")
+def closed_itemsets_k3_candidates(spark, sf_dir):
+    return shown(mining.BatchClosedMiner("itemset", 2, 3).mine(_sparse(spark, sf_dir)), "code", "size", "support")
+
+
+@query(f"WITH {O.itemset_supports(least=10, largest=3)} SELECT array_to_string(items, ',') AS code, CAST(len(items) AS INTEGER) AS size, support FROM f")
 def frequent_itemsets_fpgrowth(spark, sf_dir):
     """The library's own frequent itemsets, as a second opinion on the frequent level."""
     from pyspark.ml.fpm import FPGrowth
 
-    t = src.itemsets(spark, sf_dir).cache()
+    t = _sparse(spark, sf_dir).cache()
     n = t.count()
     got = FPGrowth(itemsCol="code", minSupport=10 / n, minConfidence=1.0).fit(t).freqItemsets
     out = got.filter((F.col("freq") >= 10) & (F.size("items") <= 3)).select(trees.text(F.array_sort("items")).alias("code"), F.size("items").alias("size"), F.col("freq").alias("support"))
     return out
 
 
-@query()
+@query(O.recursive(O.sequences(4, 5), f"SELECT {O.text('code')} AS code, CAST(n AS INTEGER) AS size, support FROM closed"))
 def closed_sequences(spark, sf_dir):
     return shown(mining.BatchClosedMiner("sequence", 5, 4).mine(src.sequences(spark, sf_dir)), "code", "size", "support")
 
@@ -274,7 +290,7 @@ def relaxed_bounds(spark, sf_dir):
 
 # --- stream maintenance ------------------------------------------------------------------------------------------
 def _halves(spark, sf_dir):
-    t = src.itemsets(spark, sf_dir)
+    t = _sparse(spark, sf_dir)
     return t.filter("tid % 2 = 0"), t.filter("tid % 2 = 1")
 
 
@@ -285,10 +301,10 @@ def _closed_sets(t):
 @query(f"WITH {O.itemset_supports()} {O.CLOSED_SETS}")
 def merge_equals_remine_itemset(spark, sf_dir):
     a, b = _halves(spark, sf_dir)
-    return shown(maintain.merge(_closed_sets(a), _closed_sets(b), "itemset"), "code", "size", "support")
+    return shown(maintain.merge(_closed_sets(a), _closed_sets(b), "itemset", "expand"), "code", "size", "support")
 
 
-@query(f"WITH {O.itemset_supports('tid % 2 = 0')} {O.CLOSED_SETS}")
+@query(f"WITH {O.itemset_supports(where='tid % 2 = 0')} {O.CLOSED_SETS}")
 def remove_equals_remine_itemset(spark, sf_dir):
     a, b = _halves(spark, sf_dir)
     return shown(maintain.remove(_closed_sets(a.unionByName(b)), _closed_sets(b), "itemset"), "code", "size", "support")
@@ -301,9 +317,26 @@ def merge_trees_intersect_k4(spark, sf_dir):
     return shown(maintain.merge(m.mine(t.filter("user_id % 2 = 0")), m.mine(t.filter("user_id % 2 = 1")), "ordered", "intersect", K4), "code", "size", "support")
 
 
-@query(f"WITH {O.itemset_supports()}, c AS ({O.CLOSED_SETS.replace('array_to_string(items, ' + chr(39) + ',' + chr(39) + ') AS code, CAST(len(items) AS INTEGER) AS size, support', 'items')}), b AS (SELECT x.items AS lo, y.items AS hi FROM c x JOIN c y ON len(y.items) > len(x.items) AND list_has_all(y.items, x.items)) SELECT array_to_string(lo, ',') AS sub_code, array_to_string(hi, ',') AS super_code FROM b WHERE NOT EXISTS (SELECT 1 FROM b u JOIN b v ON u.hi = v.lo WHERE u.lo = b.lo AND v.hi = b.hi)")
+@query(f"WITH {O.itemset_supports(least=20)}, b AS (SELECT x.items AS lo, y.items AS hi FROM closed x JOIN closed y ON len(y.items) > len(x.items) AND list_has_all(y.items, x.items)) SELECT array_to_string(lo, ',') AS sub_code, array_to_string(hi, ',') AS super_code FROM b WHERE NOT EXISTS (SELECT 1 FROM b u JOIN b v ON u.hi = v.lo WHERE u.lo = b.lo AND v.hi = b.hi)")
 def lattice_cover_itemset(spark, sf_dir):
-    return maintain.cover(_closed_sets(src.itemsets(spark, sf_dir)), "itemset").select(trees.text("sub_code").alias("sub_code"), trees.text("super_code").alias("super_code"))
+    return maintain.cover(mining.BatchClosedMiner("itemset", 20).mine(_sparse(spark, sf_dir)), "itemset").select(trees.text("sub_code").alias("sub_code"), trees.text("super_code").alias("super_code"))
+
+
+@query(f"WITH {O.itemset_supports(least=20)} SELECT array_to_string(x.items, ',') AS small, array_to_string(y.items, ',') AS big, y.support FROM closed x JOIN closed y ON len(y.items) > len(x.items) AND list_has_all(y.items, x.items)")
+def containment_join_itemset(spark, sf_dir):
+    """Theta join by containment: the size is compared first, an item of the small side is the equi-key."""
+    c = mining.BatchClosedMiner("itemset", 20).mine(_sparse(spark, sf_dir))
+    small = c.select(F.col("code").alias("x"), F.col("size").alias("n"), F.element_at("code", 1).alias("item"))
+    big = c.select(F.col("code").alias("y"), "size", "support", F.explode("code").alias("item"))
+    pairs = small.join(big, "item").filter((F.col("size") > F.col("n")) & (F.size(F.array_except("x", "y")) == 0))
+    return pairs.select(trees.text("x").alias("small"), trees.text("y").alias("big"), "support")
+
+
+@query(f"WITH {O.ITEMSETS}, o AS (SELECT o_custkey, code FROM codes JOIN orders ON o_orderkey = tid), n AS (SELECT o_custkey, count(*) AS n FROM o GROUP BY 1), i AS (SELECT o_custkey, x FROM o, unnest(code) AS t(x) GROUP BY o_custkey, x HAVING count(*) = (SELECT n FROM n WHERE n.o_custkey = o.o_custkey)) SELECT o_custkey AS customer, array_to_string(list(x ORDER BY x), ',') AS code FROM i GROUP BY 1")
+def galois_sigma_itemset(spark, sf_dir):
+    """What all orders of a customer have in common."""
+    t, o = src.itemsets(spark, sf_dir), src.table(spark, sf_dir, "orders").select("o_orderkey", F.col("o_custkey").alias("customer"))
+    return shown(galois.sigma_itemset(t.join(o, t["tid"] == o["o_orderkey"]).select("customer", "code"), "customer"), "customer", "code")
 
 
 def _by_days(spark, sf_dir, miner, days_a_batch=5):
@@ -324,13 +357,13 @@ def sliding_final_k4(spark, sf_dir):
 
 
 def _parts(spark, sf_dir):
-    t, m = src.session_trees(spark, sf_dir), mining.BatchClosedMiner("ordered", 1, K4)
+    t, m = src.session_trees(spark, sf_dir), mining.BatchClosedMiner("ordered", 3, 6)
     return (m.mine(t.filter(c)).select("code") for c in ("day < '2024-01-16'", "day >= '2024-01-16'"))
 
 
 def _difference(first: str, second: str) -> str:
-    one = O.closed_sql(O.SESSIONS.replace("FROM events", f"FROM events WHERE ts {first} TIMESTAMP '2024-01-16'"), K4, 1)
-    two = O.closed_sql(O.SESSIONS.replace("FROM events", f"FROM events WHERE ts {second} TIMESTAMP '2024-01-16'"), K4, 1)
+    one = O.closed_sql(O.SESSIONS.replace("FROM events", f"FROM events WHERE ts {first} TIMESTAMP '2024-01-16'"), 6, 3)
+    two = O.closed_sql(O.SESSIONS.replace("FROM events", f"FROM events WHERE ts {second} TIMESTAMP '2024-01-16'"), 6, 3)
     return f"SELECT code FROM ({one}) EXCEPT SELECT code FROM ({two})"
 
 
@@ -367,17 +400,29 @@ def drift_curves(spark, sf_dir):
 def drift_strategies(spark, sf_dir):
     """Both adaptive strategies on the scripted stream (E4)."""
     t = src.scripted_trees(spark, sf_dir)
-    m = workloads.strategies(workloads.grouped(t, max(40, t.count() // 300)))
+    m = workloads.strategies(workloads.grouped(t, max(20, t.count() // 600)))
     return spark.createDataFrame([(s, *row) for s, x in m.items() for row in x.curve], "strategy string, trees long, closed long, width long, cut boolean")
 
 
-@query()
+def _curve() -> str:
+    n = "(SELECT count(*) FROM codes)"
+    ids = {f"lin{k}": f"least({k - 1}, support * {k} // {n})" for k in (10, 100, 1000, 10000)}
+    lows = ", ".join(f"lows{k} AS (SELECT list(CAST(ceil(round(pow(greatest(2, {n}), 1.0 / {k}) ** i, 9)) AS BIGINT) ORDER BY i) AS l FROM range(0, {k}) t(i))" for k in (10, 100, 1000, 10000))
+    ids |= {f"log{k}": f"len(list_filter((SELECT l FROM lows{k}), lambda x: x <= support))" for k in (10, 100, 1000, 10000)}
+    marked = "m AS (SELECT code, support, " + ", ".join(f"{e} AS {k}" for k, e in ids.items()) + " FROM f)"
+    count = lambda e: f"(SELECT count(*) FROM m a LEFT JOIN (SELECT r, max({e}) AS top FROM red JOIN m USING (code) GROUP BY r) u ON a.code = u.r WHERE top IS NULL OR top <> a.{e})"
+    rows = ["SELECT 'exact' AS scale, NULL::BIGINT AS intervals, " + count("support").replace("max(support)", "max(m.support)") + " AS closed"]
+    rows += [f"SELECT '{name}', {k}, {count(short + str(k))}" for name, short in (("linear", "lin"), ("logarithmic", "log")) for k in (10, 100, 1000, 10000)]
+    return O.recursive(f"{O.frequent(O.SESSIONS, 99, 1)}, {O.REDUCED}, {lows}, {marked}", " UNION ALL ".join(rows))
+
+
+@query(_curve())
 def interval_curve(spark, sf_dir):
     """Closed patterns by number of intervals (E5)."""
     return spark.createDataFrame(workloads.intervals(spark, sf_dir), "scale string, intervals long, closed long")
 
 
-@query()
+@query(O.closed_sql(O.VISITS, 5, 30))
 def visit_trees_k5(spark, sf_dir):
     return shown(mining.BatchClosedMiner("ordered", 30, 5).mine(src.visit_trees(spark, sf_dir)), "code", "size", "support")
 
@@ -387,7 +432,7 @@ def page_trees_k4(spark, sf_dir):
     return shown(mining.BatchClosedMiner("ordered", 30, 4).mine(src.page_trees(spark, sf_dir)), "code", "size", "support")
 
 
-@query()
+@query(O.closed_sql(O.HIERARCHY, 3, 10))
 def hierarchy_trees_k3(spark, sf_dir):
     return shown(mining.BatchClosedMiner("unordered", 10, 3, strategy="candidates").mine(src.hierarchy_trees(spark, sf_dir)), "code", "size", "support")
 
@@ -404,6 +449,67 @@ def scan_events(spark, sf_dir):
     return e.groupBy("event_type").agg(F.count(F.lit(1)).alias("events"), F.round(F.sum("value"), 4).alias("total"))
 
 
+@query(f"WITH {O.ORDERS} SELECT tid, {O.text('code')} AS code FROM codes WHERE len(list_filter(code, lambda x: x = 1)) >= 2 AND list_contains(code, 3)")
+def trees_with_fork(spark, sf_dir):
+    """Predicates on codes: a fork at the root and some node at depth 3."""
+    fork = F.exists("code", lambda x: x == 3) & (F.size(F.filter("code", lambda x: x == 1)) >= 2)
+    return shown(src.order_trees(spark, sf_dir).filter(F.array_contains("code", 3) & fork), "tid", "code")
+
+
+@query(O.recursive(f"{O.frequent(O.SESSIONS, K5, 10)}, {O.REDUCED}", f"SELECT {O.text('f.code')} AS code, f.support, top AS above FROM f JOIN above ON f.code = above.r"))
+def closed_vs_reductions(spark, sf_dir):
+    """Sort-merge join of patterns with what their one-step superpatterns reduce to; both sides may be large."""
+    f = mining.frequent(mining.compact(src.session_trees(spark, sf_dir)), "ordered", 10, K5)
+    up = f.select(F.explode(trees.reductions("code")).alias("code"), "support").groupBy("code").agg(F.max("support").alias("above"))
+    return shown(f.join(up.hint("merge"), "code"), "code", "support", "above")
+
+
+@query(O.recursive(O.frequent(O.SESSIONS, K4, 1).replace("FROM codes GROUP BY code)", "FROM codes GROUP BY code)", 1) + f", top AS (SELECT code FROM f WHERE support >= 100)", f"SELECT user_id, day FROM codes WHERE code IN (SELECT code FROM top)"))
+def semi_frequent(spark, sf_dir):
+    """Sessions that are themselves a pattern of support 100 or more: left semi join on the code."""
+    t = src.session_trees(spark, sf_dir)
+    top = mining.frequent(mining.compact(t), "ordered", 100, K4).select("code")
+    return t.join(top, "code", "left_semi").select("user_id", "day")
+
+
+@query(O.recursive(O.frequent(O.SESSIONS, 3, 1), "SELECT array_to_string(shape, ',') AS shape, array_to_string(c, ',') AS code FROM (SELECT DISTINCT sid, c FROM occ) JOIN shapes USING (sid)"))
+def sql_udtf_subpatterns(spark, sf_dir):
+    """The SQL surface: registered functions and a table function over a view."""
+    from closedstream.plans import surface
+
+    surface.register(spark)
+    src.session_trees(spark, sf_dir).select("code").distinct().createOrReplaceTempView("closedstream_shapes")
+    return spark.sql("SELECT tree_text(s.code) AS shape, tree_text(p.code) AS code FROM closedstream_shapes s, LATERAL subpatterns(s.code, 3) p")
+
+
+@query()
+def sampled_occurrences(spark, sf_dir):
+    """Estimate on a sample of shapes, by which a strategy is chosen."""
+    shapes = mining.compact(src.order_trees(spark, sf_dir))
+    top, total = mining.estimate(shapes, None, 200)
+    return spark.createDataFrame([(mining.choose(shapes, "ordered", 10), float(top), float(total))], "strategy string, most double, total double")
+
+
+def _prefixes() -> str:
+    one = lambda i: O.closed_sql(O.ORDERS.replace("codes AS (", "every AS (", 1) + f", codes AS (SELECT tid, code FROM (SELECT *, row_number() OVER (ORDER BY tid) - 1 AS rn, count(*) OVER () AS n FROM every) WHERE rn < n * {i} // 4)", K4, 1)
+    rows = [f"SELECT {i} AS part, (SELECT count(*) FROM ({one(i)})) AS closed" for i in range(1, 5)]
+    return "SELECT kind, part, closed, closed AS remined, closed AS labelled FROM (" + " UNION ALL ".join(rows) + ") CROSS JOIN (VALUES ('ordered')) k(kind)"
+
+
+@query(_prefixes())
+def scaling_counts(spark, sf_dir):
+    """Time and memory against size (E1, E2), small form: closed patterns of each prefix by the incremental miner, by mining anew and by the labelled baseline."""
+    rows = workloads.scaling(spark, sf_dir, "ordered", max_size=K4)
+    return spark.createDataFrame([("ordered", i, r["closed"], r["remined"], r["labelled"]) for i, r in enumerate(rows, 1)], "kind string, part int, closed long, remined long, labelled long")
+
+
+@query()
+def scaling_unordered(spark, sf_dir):
+    """The same for unordered trees, with seconds and peak memory."""
+    rows = workloads.scaling(spark, sf_dir, "unordered", max_size=K4)
+    return spark.createDataFrame([(r["trees"], r["closed"], r["remined"], r["labelled"], r["incremental_s"], r["remine_s"], r["labelled_s"], r["peak_mb"]) for r in rows], "trees long, closed long, remined long, labelled long, incremental_s double, remine_s double, labelled_s double, peak_mb double")
+
+
 @query(f"WITH {O.ORDERS} SELECT tid, {O.text('code')} AS code FROM codes WHERE len(code) >= 10")
 def filter_trees_by_size(spark, sf_dir):
     return shown(src.order_trees(spark, sf_dir).filter(F.size("code") >= 10), "tid", "code")

@@ -54,13 +54,48 @@ def closed_sql(source: str, k: int, least: int, ident: str | None = None, extra:
 
 
 ITEMSETS = "codes AS (SELECT l_orderkey AS tid, list_sort(list_distinct(list(CAST(l_suppkey % 8 AS INTEGER)))) AS code FROM lineitem GROUP BY l_orderkey)"
-SUBSETS = """masks AS (SELECT b FROM range(1, 256) t(b)),
-sets AS (SELECT list_filter([0, 1, 2, 3, 4, 5, 6, 7], lambda x: (b >> x) & 1 = 1) AS items FROM masks)"""
-
-
-def itemset_supports(where: str = "TRUE", largest: int = 8) -> str:
-    return f"""{ITEMSETS}, {SUBSETS},
-f AS (SELECT items, count(*) AS support FROM sets JOIN codes ON list_has_all(code, items) WHERE len(items) <= {largest} AND {where} GROUP BY items)"""
-
-
-CLOSED_SETS = "SELECT array_to_string(items, ',') AS code, CAST(len(items) AS INTEGER) AS size, support FROM f a WHERE NOT EXISTS (SELECT 1 FROM f b WHERE b.support = a.support AND len(b.items) > len(a.items) AND list_has_all(b.items, a.items))"
+SPARSE = ITEMSETS.replace("% 8", "% 200")
+
+
+def itemset_supports(where: str = "TRUE", least: int = 1, largest: int = 99, source: str = SPARSE) -> str:
+    """CTEs up to f(items, support): every order lists its subsets once."""
+    return f"""{source},
+f AS (SELECT items, count(*) AS support FROM (SELECT list_filter(code, lambda x, i: (b >> (i - 1)) & 1 = 1) AS items FROM codes, unnest(range(1, 1 << len(code))) AS t(b) WHERE {where}) q
+  WHERE len(items) <= {largest} GROUP BY items HAVING count(*) >= {least}),
+red AS (SELECT list_concat(items[1:i - 1], items[i + 1:len(items)]) AS r, support FROM f, unnest(range(1, len(items) + 1)) AS t(i)),
+above AS (SELECT r, max(support) AS top FROM red GROUP BY r),
+closed AS (SELECT items, support FROM f LEFT JOIN above ON items = r WHERE top IS NULL OR top < support)"""
+
+
+CLOSED_SETS = "SELECT array_to_string(items, ',') AS code, CAST(len(items) AS INTEGER) AS size, support FROM closed"
+
+_REST = SESSIONS[SESSIONS.index(chr(10)) :]
+VISITS = "e AS (SELECT user_id, day, " + STEP + " AS step, row_number() OVER (PARTITION BY user_id, day ORDER BY ts, event_id) AS i FROM (SELECT *, CAST(DATE '2024-01-01' + CAST((CAST(ts AS DATE) - DATE '2024-01-01') // 5 * 5 AS INTEGER) AS VARCHAR) AS day FROM events)), " + _REST
+HIERARCHY = """ln AS (SELECT l_orderkey AS o_orderkey, count(*) AS n FROM lineitem GROUP BY 1),
+codes AS (SELECT o_custkey AS tid, list_prepend(0, flatten(list(list_prepend(1, list_transform(range(0, coalesce(n, 0)), lambda i: 2)) ORDER BY o_orderdate, o_orderkey))) AS code
+  FROM orders LEFT JOIN ln USING (o_orderkey) GROUP BY o_custkey)"""
+HOURS = """k AS (SELECT user_id, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, hour(ts) AS h, CAST(list_position(['view', 'click', 'purchase', 'signup', 'error'], event_type) AS INTEGER) AS k FROM events),
+u AS (SELECT DISTINCT user_id, day, h, k FROM k)"""
+
+
+def sequences(k: int, least: int) -> str:
+    """CTEs up to closed(code, support): sub-sequences of at most k items, picked item by item in order; -1 parts elements."""
+    return f"""{HOURS}, it AS (SELECT user_id, day, h, k, row_number() OVER (PARTITION BY user_id, day ORDER BY h, k) AS pos FROM u),
+occ AS (SELECT user_id, day, pos, h, [k] AS c, 1 AS n FROM it
+  UNION ALL SELECT o.user_id, o.day, it.pos, it.h, CASE WHEN it.h = o.h THEN list_append(o.c, it.k) ELSE list_concat(o.c, [CAST(-1 AS INTEGER), it.k]) END, o.n + 1
+  FROM occ o JOIN it ON it.user_id = o.user_id AND it.day = o.day AND it.pos > o.pos WHERE o.n < {k}),
+f AS (SELECT c, any_value(n) AS n, count(DISTINCT (user_id, day)) AS support FROM occ GROUP BY c HAVING count(DISTINCT (user_id, day)) >= {least}),
+red AS (SELECT support, CASE WHEN (i = 1 OR c[i - 1] = -1) AND (i = len(c) OR c[i + 1] = -1)
+    THEN CASE WHEN i < len(c) THEN list_concat(c[1:i - 1], c[i + 2:len(c)]) ELSE c[1:i - 2] END
+    ELSE list_concat(c[1:i - 1], c[i + 1:len(c)]) END AS r FROM f, unnest(range(1, len(c) + 1)) AS t(i) WHERE c[i] <> -1 AND len(c) > 1),
+above AS (SELECT r, max(support) AS top FROM red GROUP BY r),
+closed AS (SELECT c AS code, n, support FROM f LEFT JOIN above ON c = r WHERE top IS NULL OR top < support)"""
+
+
+def canonical(source: str, depth: int = 24) -> str:
+    """CTEs up to canon(sid, code): level by level from the deepest, each node's subtrees in descending order."""
+    levels = [f"l{depth} AS (SELECT sid, pos, par, [CAST(0 AS INTEGER)] AS code FROM q WHERE depth = {depth})"]
+    for d in range(depth - 1, -1, -1):
+        kids = "list_transform(flatten(list(c.code ORDER BY c.code DESC) FILTER (c.code IS NOT NULL)), lambda x: CAST(x + 1 AS INTEGER))"
+        levels.append(f"l{d} AS (SELECT q.sid, q.pos, q.par, list_prepend(CAST(0 AS INTEGER), coalesce({kids}, [])) AS code FROM q LEFT JOIN l{d + 1} c ON c.sid = q.sid AND c.par = q.pos WHERE q.depth = {d} GROUP BY q.sid, q.pos, q.par)")
+    return f"{source}, {SHAPES}, {nodes_cte()}, q AS (SELECT p.sid, p.pos, p.par, n.depth FROM p JOIN n ON p.sid = n.sid AND p.pos = n.pos), {', '.join(levels)}, canon AS (SELECT sid, code FROM l0)"

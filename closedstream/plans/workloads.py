@@ -34,11 +34,11 @@ def scaling(spark: SparkSession, sf_dir: str, kind: str = "ordered", parts: int
     for i in range(1, parts + 1):
         lo, hi = n * (i - 1) // parts, n * i // parts
         batch = t.filter((F.col("tid") >= lo) & (F.col("tid") < hi))
-        _, s = measures.timed(lambda b=batch: state.add([(tuple(r.code), r.weight) for r in mining.compact(b).collect()]))
+        _, s = measures.timed(lambda b=batch: state.add([(tuple(r.code), r.weight) for r in mining.compact(b, kind).collect()]))
         spent += s
         prefix = t.filter(F.col("tid") < hi)
         again, batch_s = measures.timed(lambda p=prefix: mining.BatchClosedMiner(kind, 1, max_size).mine(p).count())
-        base, base_s = measures.timed(lambda p=prefix: LabelledBatchBaseline(max_size).mine(p).count())
+        base, base_s = measures.timed(lambda p=prefix: LabelledBatchBaseline(max_size, kind=kind).mine(p).count())
         out.append({"trees": hi, "incremental_s": spent, "remine_s": batch_s, "labelled_s": base_s, "closed": len(state), "remined": again, "labelled": base, **measures.footprint()})
     t.unpersist()
     return out

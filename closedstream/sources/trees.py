@@ -108,12 +108,12 @@ def dense_tid(df: DataFrame, *order: str) -> DataFrame:
 
 
 def pools() -> tuple[list[tuple[int, ...]], list[tuple[int, ...]]]:
-    """Twenty chains and twenty brooms."""
-    return [tuple(range(k)) for k in range(2, 22)], [(*range(k), k, k) for k in range(1, 21)]
+    """Twenty chains, and twenty stars: only the single edge, which is in both, outlives the change."""
+    return [tuple(range(k)) for k in range(2, 22)], [(0, *[1] * k) for k in range(2, 22)]
 
 
 def scripted_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """S7: dense tids of the orders; chains in the first half, brooms in the second."""
+    """S7: dense tids of the orders; chains in the first half, stars in the second."""
     o = dense_tid(table(spark, sf_dir, "orders").select("o_orderkey"), "o_orderkey")
     n = o.count()
     a, b = (F.array(*[F.array(*map(F.lit, c)) for c in p]) for p in pools())

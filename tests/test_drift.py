@@ -44,15 +44,33 @@ def groups(pool, n, size):
 
 def test_both_strategies_on_the_scripted_stream():
     a, b = pools()
-    m = strategies(groups(a, 30_000, 100) + groups(b, 30_000, 100))
+    m = strategies(groups(a, 80_000, 250) + groups(b, 80_000, 250))
     window, own = m["window"].curve, m["per_pattern"].curve
-    assert [c for n, c, *_ in window if n <= 30_000][-1] == 20 and not any(cut for n, _, _, cut in window if n <= 30_000)
-    assert detection_delay(window, 30_000) <= 0.115 * 30_000
-    assert window[-1][1] == 20
-    first = lambda curve, test: next(n for n, c, *_ in curve if n > 30_000 and test(c))
+    for curve in (window, own):
+        assert [c for n, c, *_ in curve if n <= 80_000][-1] == 20 and not any(cut for n, _, _, cut in curve if n <= 80_000)
+        assert max(c for _, c, *_ in curve) == 40 and curve[-1][1] == 20
+    assert detection_delay(window, 80_000) <= 0.115 * 80_000
+    first = lambda curve, test: next(n for n, c, *_ in curve if n > 80_000 and test(c))
     assert first(own, lambda c: c > 20) <= first(window, lambda c: c > 20)
-    peak = max(range(len(own)), key=lambda i: own[i][1])
-    assert own[peak][1] > 20
+    assert first(own, lambda c: c == 40) <= first(window, lambda c: c == 40) <= 80_000 + 250
+    assert detection_delay(own, 80_000) <= detection_delay(window, 80_000)  # single patterns fade sooner,
+    full = max(n for n, c, *_ in own if c > 20)
+    assert full > 80_000 + detection_delay(window, 80_000)  # all of them later
+    assert m["per_pattern"].closed().keys() == m["window"].closed().keys() == set(b)
+
+
+def test_per_pattern_windows_without_drift_hold_the_closed_set():
+    from closedstream.operators.baselines import brute_force
+    from closedstream.streaming.miners import AdaptiveClosedMiner
+
+    rng = random.Random(5)
+    pool = [(0, 1, 2, 1), (0, 1, 1), (0, 1, 2, 2), (0, 1, 2), (0, 1, 1, 2, 1), (0,)]
+    for kind in ("ordered", "unordered"):
+        data = [[rng.choice(pool) for _ in range(20)] for _ in range(15)]
+        m = AdaptiveClosedMiner("per_pattern", kind)
+        for g in data:
+            m.observe([(c, 1) for c in g])
+        assert m.closed() == brute_force(kind, [c for g in data for c in g])
 
 
 def test_adaptive_falls_fastest_under_drift():

@@ -39,6 +39,54 @@ def test_itemsets_and_sequences(spark, strategy):
     assert held(mining.BatchClosedMiner("sequence", 1, strategy=strategy).mine(frame(spark, rows))) == brute_force("sequence", rows)
 
 
+def test_the_strategy_is_chosen_by_occurrences(spark):
+    star, small = frame(spark, [(0, *[1] * 20)]), frame(spark, DATA)
+    assert mining.choose(mining.compact(small)) == "enumerate" and mining.choose(mining.compact(star)) == "candidates"
+    assert mining.choose(mining.compact(star), min_sup=2) == "occurrence"
+    assert held(mining.BatchClosedMiner("ordered", 1, strategy="auto").mine(star)) == {(0, *[1] * 20): 1}
+    for code in [*DATA, (0, *[1] * 6), (0, 1, 2, 3, 3, 1)]:
+        for k in (None, 3):
+            size = k or len(code)
+            assert P.occurrences(code, k) == sum(1 for _ in connected(code, size))
+    wide = (0, *[d for _ in range(25) for d in (1, 2, 2, 3, 2)])
+    with pytest.raises(P.TooMany):
+        P.subpatterns("ordered", wide, 9)
+
+
+def connected(code, size):
+    import itertools
+
+    parent = {i: max((j for j in range(i) if code[j] == code[i] - 1), default=None) for i in range(len(code))}
+    for n in range(1, size + 1):
+        for m in itertools.combinations(range(len(code)), n):
+            if all(parent[i] in m for i in m[1:]):
+                yield m
+
+
+def test_labelled_trees(spark):
+    """With labels: baseline against definitions, containment and common subtrees, both kinds."""
+    import random
+
+    rng = random.Random(3)
+    for kind in ("ordered", "unordered"):
+        data = []
+        for _ in range(6):
+            code = [0]
+            for _ in range(rng.randint(1, 4)):
+                code.append(rng.randint(1, code[-1] + 1))
+            data.append(P.labelled_normal(kind, tuple(code), tuple(rng.choice("ab") for _ in code)))
+        every = {x for d in data for x in P.labelled(*d, 4, kind)}
+        support = {x: sum(P.labelled_contains(kind, d, x) for d in data) for x in every}
+        truth = {x: s for x, s in support.items() if not any(y != x and support[y] == s and P.labelled_contains(kind, y, x) for y in every if len(y[0]) > len(x[0]))}
+        rows = spark.createDataFrame([(i, list(c), list(l)) for i, (c, l) in enumerate(data)], "tid long, code array<int>, labels array<string>")
+        got = {(tuple(r.code), tuple(r.labels)): r.support for r in LabelledBatchBaseline(4, kind=kind).mine(rows).collect()}
+        assert got == truth
+        for a, b in zip(data, data[1:]):
+            both = {x for x in P.labelled(*a, 9, kind) if P.labelled_contains(kind, b, x)}
+            assert P.labelled_common(kind, a, b) == {x for x in both if not any(x != y and P.labelled_contains(kind, y, x) for y in both)}
+    assert {tuple(r.code): r.support for r in LabelledBatchBaseline(4, kind="unordered").mine(frame(spark, [P.canonical(t) for t in DATA])).collect()} == brute_force("unordered", DATA, 1, 4)
+
+
 def test_star_runs_by_candidates(spark):
     star = (0, *[1] * 20)
     assert held(mining.BatchClosedMiner("ordered", 1, strategy="candidates").mine(frame(spark, [star]))) == {star: 1}
@@ -109,10 +157,12 @@ def test_sources(spark, data):
     assert src.hierarchy_trees(spark, data).filter(~trees.is_valid("code")).count() == 0
 
 
+@pytest.mark.parametrize("how", ({}, {"small": 1}, {"small": 4}, {"method": "expand"}, {"method": "intersect"}))
 @pytest.mark.parametrize("sliding", (False, True))
-def test_miners_equal_remining(spark, tmp_path, sliding):
+def test_miners_equal_remining(spark, tmp_path, sliding, how):
+    """By the driver, as DataFrames, by turns, and by merges of closed sets."""
     parts = [DATA[:3], DATA[3:5], [], DATA[5:]]
-    m = miners.SlidingClosedMiner(spark, str(tmp_path / "s"), window=2) if sliding else miners.IncrementalClosedMiner(spark, str(tmp_path / "i"))
+    m = miners.SlidingClosedMiner(spark, str(tmp_path / "s"), window=2, **how) if sliding else miners.IncrementalClosedMiner(spark, str(tmp_path / "i"), **how)
     for e, part in enumerate(parts):
         m.update(frame(spark, part), e)
         kept = parts[max(0, e - 1) : e + 1] if sliding else parts[: e + 1]
@@ -122,6 +172,33 @@ def test_miners_equal_remining(spark, tmp_path, sliding):
     assert held(m.closed()) == brute_force("ordered", [t for p in kept for t in p])
 
 
+def test_adaptive_state_by_epoch(spark, tmp_path):
+    """A miner that starts anew from the written state goes on where the other was; a replayed epoch changes nothing."""
+    for strategy in ("window", "per_pattern"):
+        options = {"strategy": strategy, "spark": spark, "path": str(tmp_path / strategy), "group": 2}
+        a, whole = miners.AdaptiveClosedMiner(**options), miners.AdaptiveClosedMiner(strategy, group=2)
+        a.step(frame(spark, DATA[:4]), 0)
+        b = miners.AdaptiveClosedMiner(**options)
+        for _ in range(2):
+            b.step(frame(spark, DATA[4:]), 1)
+            truth = brute_force("ordered", DATA)
+            assert b.seen == len(DATA) and b.closed().keys() == truth.keys() and (strategy == "per_pattern" or b.closed() == truth)
+        for part in (DATA[:4], DATA[4:]):
+            whole.update(frame(spark, part))
+        assert whole.closed() == b.closed()
+
+
+def test_relaxed_support_in_the_adaptive_miner():
+    from collections import Counter
+
+    scale, m = Linear(3), miners.AdaptiveClosedMiner("window", relax=Linear(3))
+    m.observe(list(Counter(DATA).items()))
+    from closedstream.operators import lattice
+
+    found = lattice.expand("ordered", brute_force("ordered", DATA))
+    assert m.closed() == lattice.close("ordered", found, lambda s: scale.at(s, len(DATA)))
+
+
 def test_structured_streaming(spark, data, tmp_path):
     """One file a day; the watermark closes a day's trees, the last day stays open; late events beyond it are dropped."""
     e = spark.read.parquet(f"{data}/events.parquet").filter("ts < timestamp_ntz'2024-01-05'")
