@@ -149,14 +149,17 @@ def span_hashes(b: np.ndarray, starts: np.ndarray, ends: np.ndarray, salt: int =
     """A 64-bit hash of each span of bytes, none of them empty; another ``salt`` gives an independent one."""
     if not len(starts):
         return np.zeros(0, U)
-    n = ends - starts
-    blocks = (n + 7) >> 3
-    first = np.cumsum(blocks) - blocks
-    k = np.arange(first[-1] + blocks[-1]) - np.repeat(first, blocks)
-    at = np.repeat(starts, blocks) + 8 * k
-    v = eights(b)[at] & _MASK[np.minimum(np.repeat(ends, blocks) - at, 8)]
-    v = mix(mix(v ^ U(salt)) + k.astype(U) * U(_BASE))
-    return mix(np.add.reduceat(v, first) + n.astype(U) * U(0xD6E8FEB86659FD93))
+    n, view, salted = ends - starts, eights(b), U(salt)
+    out = mix(mix((view[starts] & _MASK[np.minimum(n, 8)]) ^ salted))
+    if len(long := np.flatnonzero(n > 8)):
+        s, e = starts[long], ends[long]
+        blocks = (e - s + 7) >> 3
+        first = np.cumsum(blocks) - blocks
+        k = np.arange(first[-1] + blocks[-1]) - np.repeat(first, blocks)
+        at = np.repeat(s, blocks) + 8 * k
+        v = view[at] & _MASK[np.minimum(np.repeat(e, blocks) - at, 8)]
+        out[long] = np.add.reduceat(mix(mix(v ^ salted) + k.astype(U) * U(_BASE)), first)
+    return mix(out + n.astype(U) * U(0xD6E8FEB86659FD93))
 
 
 # --- Arrow text as bytes -----------------------------------------------------------------------------------------

@@ -47,7 +47,7 @@ def _least(b: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarra
     pw, inverse = powers(len(b))
     sums = np.zeros(len(b) - 6, U)
     np.cumsum(mix(eights(b)[: len(b) - 7].astype(U)) * pw[: len(b) - 7], out=sums[1:])
-    h = mix((sums[gram - 7 :] - sums[: 7 - gram]) * inverse[: len(b) - gram + 1])
+    h = (sums[gram - 7 :] - sums[: 7 - gram]) * inverse[: len(b) - gram + 1]
     m, w = len(h), length - gram + 1
     rank = ((h >> U(28)) << U(28)) | np.arange(m, dtype=U)
     padded = np.concatenate([rank, np.full(-m % w, ~U(0))]).reshape(-1, w)
@@ -56,8 +56,8 @@ def _least(b: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarra
     return (np.minimum(after[: m - w + 1], before[w - 1 : m]) & _POS).astype(np.int64), h
 
 
-def parse(b: np.ndarray, length: int = LENGTH, gram: int = GRAM, piece: int = PIECE):
-    """Phrases of one text: first and last window, trigger place, trigger hash, phrase hash."""
+def parse(b: np.ndarray, length: int = LENGTH, gram: int = GRAM, piece: int = PIECE, named: bool = True):
+    """Phrases of one text: first and last window, trigger place, trigger hash, and phrase hash if ``named``."""
     n = len(b) - length + 1
     if n < 1:
         none = np.zeros(0, np.int64)
@@ -72,6 +72,8 @@ def parse(b: np.ndarray, length: int = LENGTH, gram: int = GRAM, piece: int = PI
         open_ = place[-1] + lo
     first, p = np.concatenate(firsts), np.concatenate(places)
     last = np.append(first[1:], n) - 1
+    if not named:
+        return first, last, p, np.concatenate(triggers), None
     phrase = np.empty(len(first), U)
     for i in range(0, len(first), 8192):
         f, e = first[i : i + 8192], last[i : i + 8192] + length
@@ -106,7 +108,7 @@ def _texts(length: int, gram: int):
             out: list[tuple] = []
             for i, wanted in enumerate(rest):
                 b = data[offsets[i] : offsets[i + 1]]
-                first, last, p, trig, _ = parse(b, length, gram)
+                first, last, p, trig, _ = parse(b, length, gram, named=False)
                 raw = b.tobytes()
                 for x in wanted or ():
                     k = x["idx"]
@@ -203,7 +205,7 @@ def _cut(length: int, gram: int):
                 b = data[offsets[i] : offsets[i + 1]]
                 edge = np.zeros(len(b) + 1, np.int32)
                 if marks:
-                    first, last, *_ = parse(b, length, gram)
+                    first, last, *_ = parse(b, length, gram, named=False)
                     for x in marks:
                         f, e = first[x["idx"]], last[x["idx"]]
                         if x["hit"] is None and x["at"] is None:

@@ -69,7 +69,8 @@ def test_viterbi_finds_the_best_path():
 
 def sigmoid(m, f):
     total = float(sum(m.weights[i] for i in sorted(f)))
-    return 1 / (1 + math.exp(-(m.slope * ((total / max(1, len(f)) ** 0.5 if m.normal else total) + m.bias) + m.offset)))
+    z = m.slope * ((total / max(1, len(f)) ** 0.5 if m.normal else total) + m.bias) + m.offset
+    return 1 / (1 + math.exp(-min(500, max(-500, z))))
 
 
 def plain_toxic(text, r):
