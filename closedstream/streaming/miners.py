@@ -189,7 +189,7 @@ class PatternWindows:
                     self.differed[u, t] = self._before(u, t, stood)
         for t in fresh:
             self.own[t] = AdaptiveWindow.load((self.own[stood[t]] if stood[t] else self.absent).dump(), delta=self.delta)
-        self.groups, self.size = now, n
+        self.groups, self.size = now, (self.size * self.groups + n) / now  # mean transactions of a group
         self.absent.add(0.0)
         changed = [t for t, w in self.own.items() if w.add(hits.get(t, 0) / max(1, n))]
         for pair in self.differed:
@@ -222,7 +222,7 @@ class PatternWindows:
     def support(self, t: P.Code) -> float:
         """Transactions of the pattern's window that contain it."""
         w = self.own[t]
-        return w.mean * w.width * max(1, self.size)
+        return w.mean * w.width * self.size
 
     def closed(self) -> lattice.Closed:
         return {t: n for t in self.own if (n := round(self.support(t))) >= self.min_sup}
