@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame, functions as F
 from closedstream.llm.common import U, crc_text, mix, need, powers, runs, slices, span_hashes
 
 SAMPLE, ROUNDS, CACHE, UND = 1500, 4, 400_000, "und"
+SHARED = 10_000  # languages whose shares of the sample are broadcast
 LEARNED, STEP, AT_ONCE = 40, 256, 100_000  # letters: of a word when learning (longer ones in pieces), of a block, of a batch
 _NEARLY = re.compile(r"[^\W\d_]+")  # letters, and numbers that aren't digits
 _IN_WORD = np.array([0x61 <= i <= 0x7A or 0x41 <= i <= 0x5A or i >= 0x80 for i in range(256)])
@@ -145,6 +146,9 @@ def word_counts(docs: DataFrame, sample: int = SAMPLE) -> dict[str, Counter]:
     per = rows.select("lang", "doc_id").groupBy("lang").agg(F.count(F.lit(1)).alias("n"))
     # A cut on the hash keeps about ``sample`` texts a language without ordering any of them.
     cut = per.select("lang", F.least(F.lit(1.0), F.lit(sample) / F.col("n")).alias("share"))
+    few = cut.limit(SHARED + 1).toArrow()
+    if few.num_rows <= SHARED:  # the shares go to the texts; with more languages the texts meet them by a shuffle
+        cut = F.broadcast(docs.sparkSession.createDataFrame(few))
     part = rows.join(cut, "lang").filter(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < F.col("share") * (1 << 30))
     words = part.select("lang", F.explode(F.expr(r"regexp_extract_all(lower(text), '\\p{L}+', 0)")).alias("w")).groupBy("lang", "w").agg(F.count(F.lit(1)).alias("n")).toArrow()
     out: dict[str, Counter] = {}

@@ -204,3 +204,12 @@ def test_held_out_folds(spark):
 
     for op, mod, left in ((quality, 5, 0), (language, 4, 2), (toxicity, 3, 1)):
         assert all(r.h == (zlib.crc32(str(r.doc_id).encode()) % mod == left) for r in ids.select("doc_id", op.held_out().alias("h")).collect())
+
+
+def test_language_words_are_the_same_by_broadcast_and_by_shuffle(spark, monkeypatch):
+    rows = [(i, f"wort{i % 7} haus" if i % 3 else None, ("de", "en", None)[i % 3 - 1]) for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    near = language.word_counts(docs)
+    monkeypatch.setattr(language, "SHARED", 1)
+    assert near and near == language.word_counts(docs)
+    assert language.word_counts(docs.limit(0)) == {}
