@@ -156,3 +156,30 @@ def mine(shapes: DataFrame, min_sup: int = 1, max_size: int | None = None) -> Da
         return {"code": b.lists(), "size": pa.array(b.size.astype(np.int32)), "support": pa.array(support.astype(np.int64))}
 
     return each(shapes, ["weight"], report, "code array<int>, size int, support long", "weight", min_sup, max_size)
+
+
+def pairs(sets: DataFrame, neighbours: bool = False) -> DataFrame:
+    """sub_code, super_code, support (of the larger one): each set of a table within another one.
+
+    ``neighbours``: only those with nothing between. It needs a table that holds the intersections of its sets, as all
+    closed sets of at least some support do: then the smallest row above a set and one more item is their closure, and
+    nothing lies between a set and a row which is that closure for each of its further items.
+    """
+
+    def report(rows: Rows, b: Nodes) -> dict:
+        size = np.zeros(len(b.keep), np.int64)
+        size[b.keep] = b.size
+        shortest = -np.maximum.reduceat(-b.lengths, np.flatnonzero(np.diff(b.node, prepend=-1)))
+        above = (b.keep & (shortest == size))[b.node] & (b.lengths > size[b.node])  # below it, sets that are rows
+        if neighbours:
+            end = np.iinfo(np.int64).max
+            least = np.full(len(b.inside), end)
+            np.minimum.at(least, b.entry, np.repeat(b.lengths, b.lengths))
+            least[b.inside] = end
+            above &= np.minimum.reduceat(least[b.entry], np.cumsum(b.lengths) - b.lengths) == b.lengths
+        at = np.flatnonzero(above)
+        row, lengths = b.row[at], b.lengths[at]
+        big = _lists(rows.flat[_spread(rows.starts[row], lengths)], lengths)
+        return {"sub_code": b.lists((np.cumsum(b.keep) - 1)[b.node[at]]), "super_code": big, "support": pa.array(rows.values[0][row])}
+
+    return each(sets.filter(F.size("code") > 0), ["support"], report, "sub_code array<int>, super_code array<int>, support long")
