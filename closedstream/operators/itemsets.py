@@ -84,6 +84,10 @@ class Nodes:
             code, size = code[_spread(starts[chosen], size[chosen])], size[chosen]
         return _lists(code, size)
 
+    def largest(self, values: np.ndarray) -> np.ndarray:
+        """Of each reported set, the largest value of its rows."""
+        return np.maximum.reduceat(values, np.flatnonzero(np.diff(self.node, prepend=-1)))[self.keep]
+
 
 def visit(rows: Rows, root: int, weights: np.ndarray | None = None, least: int = 1, largest: int | None = None) -> Iterator[Nodes]:
     """The closed sets whose smallest item is ``root``, which all rows hold; with ``weights``, those of at least ``least``
@@ -158,6 +162,26 @@ def mine(shapes: DataFrame, min_sup: int = 1, max_size: int | None = None) -> Da
     return each(shapes, ["weight"], report, "code array<int>, size int, support long", "weight", min_sup, max_size)
 
 
+def _both(a: DataFrame, b: DataFrame) -> DataFrame:
+    """code, one, two: the largest support on either side of every closed set of both databases."""
+    zero = F.lit(0).cast("long")
+    sets = a.select("code", F.col("support").alias("one"), zero.alias("two")).unionByName(b.select("code", zero.alias("one"), F.col("support").alias("two")))
+    sets = sets.filter(F.size("code") > 0).groupBy("code").agg(F.max("one").alias("one"), F.max("two").alias("two"))
+
+    def report(rows: Rows, b: Nodes) -> dict:
+        one, two = (b.largest(v[b.row]) for v in rows.values)
+        return {"code": b.lists(), "one": pa.array(one), "two": pa.array(two)}
+
+    return each(sets, ["one", "two"], report, "code array<int>, one long, two long")
+
+
+def merge(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Closed sets of two databases together, from the closed sets of each: the closure in both is the intersection of the
+    closures on either side, and supports add up."""
+    empty = a.filter(F.size("code") == 0).unionByName(b.filter(F.size("code") == 0)).groupBy("code").agg(F.sum("support").alias("support"))
+    return _both(a, b).select("code", (F.col("one") + F.col("two")).alias("support")).unionByName(empty).select("code", F.size("code").alias("size"), "support")
+
+
 def pairs(sets: DataFrame, neighbours: bool = False) -> DataFrame:
     """sub_code, super_code, support (of the larger one): each set of a table within another one.
 
