@@ -182,6 +182,25 @@ def merge(a: DataFrame, b: DataFrame) -> DataFrame:
     return _both(a, b).select("code", (F.col("one") + F.col("two")).alias("support")).unionByName(empty).select("code", F.size("code").alias("size"), "support")
 
 
+def remove(c: DataFrame, gone: DataFrame, min_sup: int = 1) -> DataFrame:
+    """Closed sets after removal of transactions whose closed sets are ``gone``: supports fall, and what then ties with a
+    larger set goes. The removed sets are closed before too, so no others come up."""
+    left = _both(c, gone).select("code", (F.col("one") - F.col("two")).alias("support")).filter(F.col("support") >= min_sup)
+
+    def report(rows: Rows, b: Nodes) -> dict:
+        support = rows.values[0][b.row]
+        size = np.zeros(len(b.keep), np.int64)
+        size[b.keep] = b.size
+        over = b.largest(np.where(rows.lengths[b.row] > size[b.node], support, 0))
+        top = b.largest(support)
+        found = np.flatnonzero(over < top)
+        return {"code": b.lists(found), "size": pa.array(b.size[found].astype(np.int32)), "support": pa.array(top[found])}
+
+    less = gone.filter(F.size("code") == 0).select("code", F.col("support").alias("less"))
+    empty = c.filter(F.size("code") == 0).join(less, "code", "left").select("code", "size", (F.col("support") - F.coalesce("less", F.lit(0))).alias("support"))
+    return each(left, ["support"], report, "code array<int>, size int, support long").unionByName(empty.filter(F.col("support") >= min_sup))
+
+
 def pairs(sets: DataFrame, neighbours: bool = False) -> DataFrame:
     """sub_code, super_code, support (of the larger one): each set of a table within another one.
 
