@@ -1,7 +1,7 @@
 """Toxicity by noisy-channel deobfuscation.
 
 The source of the channel is a language model with two parts: letter trigrams counted over the whole corpus, and a
-lexicon of words counted in a bounded sample of training texts (``LEXICON`` of each class). The channel writes letters as
+lexicon of words counted in all labelled training texts. The channel writes letters as
 signs or digits that look like them, repeats them, drops signs between them, or sets them apart as single letters. A
 token that shows such traces is a lattice of letters and word boundaries, decoded by Viterbi over the states of the
 language model: the last two letters, or a node of the lexicon's trie. Paths that reach one state merge, so nothing is
@@ -15,7 +15,9 @@ are words as they stand; very long tokens are decoded as any other, in time line
 from __future__ import annotations
 
 import math
+import os
 import re
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -26,7 +28,7 @@ from pyspark.sql import DataFrame, functions as F
 from closedstream.llm import linear
 from closedstream.llm.common import LOWER, NOT_SPACE, U, crc_text, hash_words, need, runs, slices, span_hashes
 
-THRESHOLD, FOLDS, HELD, BITS, LEXICON, KEEP = 0.7, 3, 1, 18, 1000, 200_000
+THRESHOLD, FOLDS, HELD, BITS, KEEP = 0.7, 3, 1, 18, 200_000
 #: Letters that a sign or digit is used for.
 LEET = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "*": "aeiou"}
 #: Log costs of the channel: a look-alike, a repetition, a sign that stands for nothing, a boundary between spaced letters.
@@ -63,6 +65,26 @@ def trigrams(docs: DataFrame) -> np.ndarray:
     return out.reshape(27, 27, 27)
 
 
+def trie(words: dict[str, float]) -> tuple[bytes, array, array]:
+    """Nodes by depth, then in the order of words, so that a node's children stand side by side: each node's last letter,
+    where its children begin (and end, at the next one's), and the value of the word that ends there, 1 if none does."""
+    ordered = sorted(words)
+    raw, lengths = np.frombuffer("".join(ordered).encode(), np.uint8), np.array([len(w) for w in ordered], np.int64)
+    shared = np.array([len(os.path.commonprefix(p)) for p in zip(["", *ordered], ordered)], np.int64)
+    word = np.repeat(np.arange(len(ordered)), lengths - shared)
+    depth = np.arange(len(word)) - np.repeat(np.cumsum(lengths - shared) - lengths, lengths - shared)
+    place = (np.cumsum(lengths) - lengths)[word] + depth
+    order = np.lexsort((word, depth))
+    word, depth, place = word[order], depth[order], place[order]
+    key = depth * max(1, len(ordered)) + word
+    parent = np.where(depth > 0, np.searchsorted(key, key - len(ordered), "right"), 0)  # nodes count from 1, the root is 0
+    children = np.bincount(parent, minlength=len(word) + 1)
+    ends = np.ones(len(word) + 1)
+    last = depth == lengths[word] - 1
+    ends[np.flatnonzero(last) + 1] = np.array([words[ordered[i]] for i in word[last]])
+    return b"\0" + raw[place].tobytes(), array("i", np.concatenate([[1], 1 + np.cumsum(children)]).tolist()), array("d", ends.tolist())
+
+
 @dataclass
 class Restorer:
     """log p(c | a, b), the lexicon with log probabilities, and what has been decoded (up to ``KEEP`` tokens)."""
@@ -70,18 +92,18 @@ class Restorer:
     logp: np.ndarray
     lexicon: dict[str, float] = field(default_factory=dict)
     seen: dict[str, str] = field(default_factory=dict)
-    trie: list[dict[str, int]] | None = None
-
-    def _ready(self) -> None:
-        self.table, self.trie, self.ends = self.logp.tolist(), [{}], {}
-        for word, p in sorted(self.lexicon.items()):
-            at = 0
-            for c in word:
-                if c not in self.trie[at]:
-                    self.trie.append({})
-                    self.trie[at][c] = len(self.trie) - 1
-                at = self.trie[at][c]
-            self.ends[at] = p
+
+    def __post_init__(self) -> None:
+        self.table = self.logp.tolist()
+        self.letters, self.first, self.ends = trie(self.lexicon)
+
+    def __getstate__(self) -> dict:
+        """Tasks need the trie, not the words it was made from."""
+        return self.__dict__ | {"lexicon": {}, "seen": {}}
+
+    def _child(self, node: int, c: str) -> int:
+        """The node below, -1 if there is none."""
+        return self.letters.find(c.encode(), self.first[node], self.first[node + 1])
 
     def decode(self, token: str) -> str:
         """The likeliest word behind a token."""
@@ -100,8 +122,6 @@ class Restorer:
         return self._kept(" " + run, found)
 
     def _kept(self, key: str, found) -> str:
-        if self.trie is None:
-            self._ready()
         if key not in self.seen:
             if len(self.seen) >= KEEP:
                 self.seen.clear()
@@ -119,13 +139,13 @@ class Restorer:
         a, b = state
         if a >= 0:
             return score + self.table[a][b][0]
-        end = self.ends.get(b)
-        return None if end is None else score + end
+        end = self.ends[b]
+        return None if end > 0 else score + end
 
     def _viterbi(self, steps: list[list[tuple[str, float]]]) -> str:
         """Best path. States are (last letter but one, last letter) of the letter model, (-1, node) of the lexicon, None
         between words; each keeps its best score and the path to it."""
-        table, trie = self.table, self.trie
+        table, below = self.table, self._child
         states: dict = {None: (0.0, None)}
         for options in steps:
             after: dict = {}
@@ -145,12 +165,12 @@ class Restorer:
                         c, to = ord(x) - 96, (x, path)
                         if state is None:
                             offer((0, c), score + cost + UNKNOWN + table[0][0][c], to)
-                            if x in trie[0]:
-                                offer((-1, trie[0][x]), score + cost + KNOWN, to)
+                            if (node := below(0, x)) > 0:
+                                offer((-1, node), score + cost + KNOWN, to)
                         elif state[0] >= 0:
                             offer((state[1], c), score + cost + table[state[0]][state[1]][c], to)
-                        elif x in trie[state[1]]:
-                            offer((-1, trie[state[1]][x]), score + cost, to)
+                        elif (node := below(state[1], x)) > 0:
+                            offer((-1, node), score + cost, to)
             states = after
         best, path = -math.inf, None
         for state, (score, way) in states.items():
@@ -210,21 +230,16 @@ def held_out() -> F.Column:
     return F.coalesce(crc_text("doc_id") % FOLDS == HELD, F.lit(False))
 
 
-def lexicon(docs: DataFrame, labels: DataFrame, most: int = LEXICON, least: int = 3) -> dict[str, int]:
-    """In how many of a bounded sample of training texts (``most`` of each class) a plain word stands, if in ``least``."""
-    ids = need(labels, "doc_id", "toxic").filter(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).groupBy("doc_id").agg(F.max("toxic").alias("y"))
-    part = None
-    for y in (0, 1):
-        one = ids.filter(F.col("y") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
-        part = one if part is None else part.unionByName(one)
-    # At most 2 * most ids: a proven bound.
-    words = need(docs, "doc_id", "text").join(F.broadcast(part), "doc_id").select(F.explode(F.array_distinct(F.split(F.lower("text"), "[^a-z]+"))).alias("w")).filter("length(w) > 0")
+def lexicon(docs: DataFrame, labels: DataFrame, least: int = 3) -> dict[str, int]:
+    """In how many of the labelled training texts a plain word stands, if in ``least``."""
+    ids = need(labels, "doc_id", "toxic").filter(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).select("doc_id").distinct()
+    words = need(docs, "doc_id", "text").join(ids, "doc_id", "left_semi").select(F.explode(F.array_distinct(F.split(F.lower("text"), "[^a-z]+"))).alias("w")).filter("length(w) > 0")
     got = words.groupBy("w").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least).toArrow()
     return dict(sorted(zip(got["w"].to_pylist(), got["n"].to_pylist(), strict=True)))
 
 
 def fitted(docs: DataFrame, labels: DataFrame, sample: int = linear.SAMPLE) -> tuple[linear.Model, Restorer]:
-    r = restorer(trigrams(docs), lexicon(docs, labels, min(sample, LEXICON)))
+    r = restorer(trigrams(docs), lexicon(docs, labels))
     rows, y = linear.sample(docs, labels, "toxic", ~held_out(), lambda d, o: features(d, o, r), sample)
     return linear.fit(rows, y, BITS, normal=False, c=0.02, least=8), r
 
