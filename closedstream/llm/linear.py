@@ -1,6 +1,6 @@
 """A linear hinge-loss model over n-gram indicators scaled by naive Bayes log-count ratios, fitted by dual coordinate descent.
 
-Fitting takes a bounded sample of labelled rows to the driver (``SAMPLE`` rows of each class, the first by a hash of
+:func:`fit_all` learns from every labelled row, in blocks on the executors. Elsewhere fitting takes a bounded sample of labelled rows to the driver (``SAMPLE`` rows of each class, the first by a hash of
 their id; a documented bound) and only as packed lists of hashed features, never as texts. Scoring is one narrow pass over whole texts.
 """
 
@@ -13,6 +13,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
+from closedstream.functions.storage import saved
 from closedstream.llm.common import need, slices
 
 SAMPLE, BITS = 3000, 18
@@ -68,18 +69,19 @@ def ratios(rows: list[np.ndarray], y: np.ndarray, bits: int, alpha: float = 1.0)
     return np.log(count[1] / ((y == 1).sum() + 2 * alpha)) - np.log(count[0] / ((y == 0).sum() + 2 * alpha))
 
 
-def fit(rows: list[np.ndarray], y: np.ndarray, bits: int = BITS, c: float = 0.1, rounds: int = 15, normal: bool = True, least: int = 3, seed: int = 7) -> Model:
+def fit(rows: list[np.ndarray], y: np.ndarray, bits: int = BITS, c: float = 0.1, rounds: int = 15, normal: bool = True, least: int = 3, seed: int = 7, ratio: np.ndarray | None = None) -> Model:
     """Dual coordinate descent for the hinge loss on ratio-scaled indicators; a logistic fit on margins of a fifth kept aside turns them into scores.
 
-    With no rows, or rows of one class only, the model is constant: 0.5, or that class.
+    With no rows, or rows of one class only, the model is constant: 0.5, or that class. ``ratio``: known ratios, 0 where a feature is too rare.
     """
     if len(rows) == 0 or y.min() == y.max():
         return Model(np.zeros(1 << bits), 0.0, 0.0, 0.0 if len(rows) == 0 else (4.0 if y[0] else -4.0), normal)
     rng = np.random.default_rng(seed)
-    seen = np.zeros(1 << bits, np.int32)
-    for f in rows:
-        seen[f] += 1  # indicators: a feature stands once in a row
-    ratio = ratios(rows, y, bits) * (seen >= least)
+    if ratio is None:
+        seen = np.zeros(1 << bits, np.int32)
+        for f in rows:
+            seen[f] += 1  # indicators: a feature stands once in a row
+        ratio = ratios(rows, y, bits) * (seen >= least)
 
     def descend(index: np.ndarray) -> tuple[np.ndarray, float]:
         w, b, dual = np.zeros(1 << bits), 0.0, np.zeros(len(rows))
@@ -116,6 +118,56 @@ def fit(rows: list[np.ndarray], y: np.ndarray, bits: int = BITS, c: float = 0.1,
     return Model(w.astype(np.float32), b, slope, offset, normal)
 
 
+def fit_all(docs: DataFrame, labels: DataFrame, label: str, fold: F.Column, featurise: Featurise, bits: int = BITS, c: float = 0.1, normal: bool = True, least: int = 3, block: int = 2 * SAMPLE, part: int = 500) -> Model:
+    """The model of all labelled training rows. Ratios count every row. Rows are dealt by a hash of their id into blocks of
+    about ``block`` rows, :func:`fit` takes each block with these ratios, and the blocks' models are averaged; one block
+    gives what :func:`fit` gives. A class with under ``part`` rows a block is dealt into fewer parts, which stand in several blocks."""
+    ids = need(labels, "doc_id", label).filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & fold).groupBy("doc_id").agg(F.max(label).cast("int").alias("y"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch, data, offsets in slices(batches):
+            f = pa.array([x.astype("<i4").tobytes() for x in featurise(data, offsets)], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), f], ["doc_id", "y", "f"])
+
+    rows = need(docs, "doc_id", "text").join(ids, "doc_id").mapInArrow(run, "doc_id long, y int, f binary")
+    rows = saved(rows.groupBy("doc_id").agg(F.max("y").alias("y"), F.min("f").alias("f")))  # a repeated id counts once
+
+    def counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n = np.zeros((2, (1 << bits) + 1), np.int64)  # the last cell counts rows
+        for batch in batches:
+            for y, f in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                n[y][np.frombuffer(f, "<i4")] += 1
+                n[y][-1] += 1
+        at = np.flatnonzero(n.sum(axis=0))
+        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(n[0][at]), pa.array(n[1][at])], ["i", "zero", "one"])
+
+    got = rows.select("y", "f").mapInArrow(counts, "i int, zero long, one long").groupBy("i").agg(F.sum("zero").alias("zero"), F.sum("one").alias("one")).toArrow()  # a row a cell
+    n = np.zeros((2, (1 << bits) + 1), np.int64)
+    n[0][got["i"].to_numpy()], n[1][got["i"].to_numpy()] = got["zero"].to_numpy(), got["one"].to_numpy()
+    n0, n1 = int(n[0][-1]), int(n[1][-1])
+    if not n0 or not n1:
+        return fit([np.empty(0, np.int64)] * min(1, n0 + n1), np.array([int(n1 > 0)] * min(1, n0 + n1)), bits, normal=normal)
+    ratio = np.log((n[1][:-1] + 1.0) / (n1 + 2.0)) - np.log((n[0][:-1] + 1.0) / (n0 + 2.0))
+    ratio *= n.sum(axis=0)[:-1] >= least
+    shared, blocks = docs.sparkSession.sparkContext.broadcast(ratio), -(-(n0 + n1) // block)
+    parts = F.when(F.col("y") == 1, min(blocks, max(1, n1 // part))).otherwise(min(blocks, max(1, n0 // part))).cast("long")
+    dealt = rows.select(F.explode(F.sequence(F.pmod(F.xxhash64("doc_id"), parts), F.lit(blocks - 1).cast("long"), parts)).alias("_block"), "doc_id", "y", "f")
+
+    def learn(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        t = pa.Table.from_batches(batches).sort_by("doc_id")
+        m = fit([np.frombuffer(f, "<i4") for f in t["f"].to_pylist()], t["y"].to_numpy().astype(np.int64), bits, c, normal=normal, least=least, ratio=shared.value)
+        at = np.flatnonzero(m.weights)
+        i = np.concatenate([[-3, -2, -1], at]).astype(np.int32)
+        yield pa.RecordBatch.from_arrays([pa.array(i), pa.array(np.concatenate([[m.offset, m.slope, m.bias], m.weights[at]]).astype(np.float64))], ["i", "v"])
+
+    got = dealt.groupBy("_block").applyInArrow(learn, "i int, v double").groupBy("i").agg(F.array_sort(F.collect_list("v")).alias("v")).select("i", F.aggregate("v", F.lit(0.0), lambda a, x: a + x).alias("v")).toArrow()  # summed in one order
+    i, v = got["i"].to_numpy(), got["v"].to_numpy() / blocks
+    weights = np.zeros(1 << bits, np.float32)
+    weights[i[i >= 0]] = v[i >= 0]
+    offset, slope, bias = (float(v[i == k][0]) for k in (-3, -2, -1))
+    return Model(weights, bias, slope, offset, normal)
+
+
 def logistic(z: np.ndarray, y: np.ndarray, ridge: float = 0.02) -> tuple[float, float]:
     """Slope and offset of a class-balanced logistic fit with softened targets, by Newton steps."""
     n1, n0 = (y == 1).sum(), (y == 0).sum()

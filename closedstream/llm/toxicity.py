@@ -238,13 +238,12 @@ def lexicon(docs: DataFrame, labels: DataFrame, least: int = 3) -> dict[str, int
     return dict(sorted(zip(got["w"].to_pylist(), got["n"].to_pylist(), strict=True)))
 
 
-def fitted(docs: DataFrame, labels: DataFrame, sample: int = linear.SAMPLE) -> tuple[linear.Model, Restorer]:
+def fitted(docs: DataFrame, labels: DataFrame, block: int = 2 * linear.SAMPLE) -> tuple[linear.Model, Restorer]:
     r = restorer(trigrams(docs), lexicon(docs, labels))
-    rows, y = linear.sample(docs, labels, "toxic", ~held_out(), lambda d, o: features(d, o, r), sample)
-    return linear.fit(rows, y, BITS, normal=False, c=0.02, least=8), r
+    return linear.fit_all(docs, labels, "toxic", ~held_out(), lambda d, o: features(d, o, r), BITS, c=0.02, normal=False, least=8, block=block), r
 
 
-def scores(docs: DataFrame, labels: DataFrame, sample: int = linear.SAMPLE) -> DataFrame:
+def scores(docs: DataFrame, labels: DataFrame, block: int = 2 * linear.SAMPLE) -> DataFrame:
     """doc_id, held_out, score (higher: label 1 likelier), predicted."""
-    model, r = fitted(docs, labels, sample)
+    model, r = fitted(docs, labels, block)
     return linear.scored(docs, model, lambda d, o: features(d, o, r), held_out(), THRESHOLD)

@@ -5,8 +5,9 @@ import pickle
 import zlib
 
 import numpy as np
+from pyspark.sql import functions as F
 
-from closedstream.llm import toxicity
+from closedstream.llm import linear, toxicity
 
 
 def test_lexicon_counts_every_training_text(spark):
@@ -31,3 +32,28 @@ def test_trie_holds_the_words_and_no_others():
     assert set(at) == prefixes and len(set(at.values())) == len(at)
     assert {p: r.ends[n] for p, n in at.items() if r.ends[n] <= 0} == words
     assert toxicity.Restorer(np.zeros((27, 27, 27)))._child(0, "a") == -1
+
+
+#: Texts of digits: each is a feature.
+digits = lambda data, offsets: [np.unique(data[a:b].astype(np.int64) - 48) for a, b in zip(offsets[:-1], offsets[1:])]
+
+
+def test_the_model_learns_from_every_labelled_row(spark):
+    rows = spark.range(8000).select("id", F.when(F.col("id") % 16 == 0, 0).otherwise(1).alias("toxic"))
+    late = {r.id for r in rows.filter("toxic = 1").orderBy(F.xxhash64("id"), "id").collect()[3000:]}
+    docs = spark.createDataFrame([(i, ("12" if i % 3 else "1") if i % 16 == 0 else "137" if i in late else "13") for i in range(8000)], "doc_id long, text string")
+    labels = rows.withColumnRenamed("id", "doc_id")
+    m = linear.fit_all(docs, labels, "toxic", F.lit(True), digits, normal=False)
+    assert m.weights[7] > 0 and m.weights[3] > 0 and m.weights[2] < 0
+    assert m.score(np.array([1, 3, 7])) > 0.9 and m.score(np.array([1, 2])) < 0.1
+
+
+def test_one_block_is_the_plain_fit(spark):
+    docs = spark.createDataFrame([(i, f"{i % 2}{2 + i * 7 % 5}{8 + i % 3 % 2}") for i in range(200)] + [(3, "1")], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 2 and i % 7 > 0)) for i in range(200)], "doc_id long, toxic int")
+    m = linear.fit_all(docs, labels, "toxic", F.lit(True), digits)
+    x = linear.fit(*linear.sample(docs, labels, "toxic", F.lit(True), digits))
+    assert np.allclose(m.weights, x.weights) and np.allclose([m.bias, m.slope, m.offset], [x.bias, x.slope, x.offset])
+    for y, score in ((None, 0.5), (0, 1 / (1 + math.exp(4))), (1, 1 / (1 + math.exp(-4)))):
+        m = linear.fit_all(docs, labels.filter(F.col("toxic") == (y if y is not None else 2)), "toxic", F.lit(True), digits)
+        assert abs(m.score(np.array([1])) - score) < 1e-9
