@@ -112,6 +112,25 @@ def need(df: DataFrame, *cols: str) -> DataFrame:
     return df.select(*[F.col(f"`{c}`").alias(c) for c in cols])
 
 
+def sifted(rows: DataFrame, ids: DataFrame, bits: int = 26) -> DataFrame:
+    """Rows whose long ``doc_id`` stands in ``ids``, and a few others: those whose hash is also that of an id. A table of
+    2**bits bits, a fixed size, goes to each task, so no row is moved; a join must confirm what is left."""
+    spark, place = rows.sparkSession, lambda: F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(1 << bits))
+    at = ids.filter(F.col("doc_id").isNotNull()).select(place().alias("_h"))
+    got = at.groupBy(F.expr("shiftright(_h, 6)").alias("i")).agg(F.expr("bit_or(shiftleft(1L, cast(_h & 63 as int)))").alias("v")).toArrow()  # a row a word of the table
+    words = np.zeros(max(1, (1 << bits) >> 6), np.int64)
+    words[got["i"].to_numpy()] = got["v"].to_numpy()
+    shared, names = spark.sparkContext.broadcast(words), rows.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = shared.value
+        for batch in batches:
+            h = batch.column(len(names)).to_numpy()
+            yield batch.select(names).filter(pa.array(table[h >> 6] >> (h & 63) & 1 == 1))
+
+    return rows.filter(F.col("doc_id").isNotNull()).withColumn("_h", place()).mapInArrow(run, rows.schema)
+
+
 # --- powers of the base and of its inverse ---------------------------------------------------------------------
 _powers = [np.ones(1, U), np.ones(1, U)]
 

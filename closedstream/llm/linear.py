@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from closedstream.functions.storage import saved
-from closedstream.llm.common import need, slices
+from closedstream.llm.common import need, sifted, slices, staged, unstage
 
 SAMPLE, BITS = 3000, 18
 Featurise = Callable[[np.ndarray, np.ndarray], list[np.ndarray]]
@@ -118,18 +118,35 @@ def fit(rows: list[np.ndarray], y: np.ndarray, bits: int = BITS, c: float = 0.1,
     return Model(w.astype(np.float32), b, slope, offset, normal)
 
 
+def labelled(docs: DataFrame, labels: DataFrame, label: str, fold: F.Column) -> DataFrame:
+    """doc_id, y and text of all labelled training rows, staged. Texts move once, and of other rows only the few that
+    :func:`sifted` lets through. Labels count as in :func:`sample`."""
+    known = need(labels, "doc_id", label).filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & fold)
+    ids = known.groupBy("doc_id").agg(F.max(label).cast("int").alias("y"))
+    d = need(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    # The same join at every size: labels grow with the documents, so a small table's broadcast says nothing of a large one.
+    return staged(sifted(d, known.select("doc_id")).join(ids.hint("merge"), "doc_id").select("doc_id", "y", "text"), "labelled")
+
+
 def fit_all(docs: DataFrame, labels: DataFrame, label: str, fold: F.Column, featurise: Featurise, bits: int = BITS, c: float = 0.1, normal: bool = True, least: int = 3, block: int = 2 * SAMPLE, part: int = 500) -> Model:
-    """The model of all labelled training rows. Ratios count every row. Rows are dealt by a hash of their id into blocks of
+    """The model of all labelled training rows: :func:`learned` on what :func:`labelled` gives."""
+    rows = labelled(docs, labels, label, fold)
+    model = learned(rows, featurise, bits, c, normal, least, block, part)
+    unstage(rows)
+    return model
+
+
+def learned(texts: DataFrame, featurise: Featurise, bits: int = BITS, c: float = 0.1, normal: bool = True, least: int = 3, block: int = 2 * SAMPLE, part: int = 500) -> Model:
+    """The model of all rows of ``texts`` (doc_id, y, text). Ratios count every row. Rows are dealt by a hash of their id into blocks of
     about ``block`` rows, :func:`fit` takes each block with these ratios, and the blocks' models are averaged; one block
     gives what :func:`fit` gives. A class with under ``part`` rows a block is dealt into fewer parts, which stand in several blocks."""
-    ids = need(labels, "doc_id", label).filter(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & fold).groupBy("doc_id").agg(F.max(label).cast("int").alias("y"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, offsets in slices(batches):
             f = pa.array([x.astype("<i4").tobytes() for x in featurise(data, offsets)], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), f], ["doc_id", "y", "f"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), f], ["doc_id", "y", "f"])
 
-    rows = need(docs, "doc_id", "text").join(ids, "doc_id").mapInArrow(run, "doc_id long, y int, f binary")
+    rows = texts.select("doc_id", "y", "text").mapInArrow(run, "doc_id long, y int, f binary")
     rows = saved(rows.groupBy("doc_id").agg(F.max("y").alias("y"), F.min("f").alias("f")))  # a repeated id counts once
 
     def counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -149,7 +166,7 @@ def fit_all(docs: DataFrame, labels: DataFrame, label: str, fold: F.Column, feat
         return fit([np.empty(0, np.int64)] * min(1, n0 + n1), np.array([int(n1 > 0)] * min(1, n0 + n1)), bits, normal=normal)
     ratio = np.log((n[1][:-1] + 1.0) / (n1 + 2.0)) - np.log((n[0][:-1] + 1.0) / (n0 + 2.0))
     ratio *= n.sum(axis=0)[:-1] >= least
-    shared, blocks = docs.sparkSession.sparkContext.broadcast(ratio), -(-(n0 + n1) // block)
+    shared, blocks = texts.sparkSession.sparkContext.broadcast(ratio), -(-(n0 + n1) // block)
     parts = F.when(F.col("y") == 1, min(blocks, max(1, n1 // part))).otherwise(min(blocks, max(1, n0 // part))).cast("long")
     dealt = rows.select(F.explode(F.sequence(F.pmod(F.xxhash64("doc_id"), parts), F.lit(blocks - 1).cast("long"), parts)).alias("_block"), "doc_id", "y", "f")
 

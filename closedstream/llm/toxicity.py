@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from closedstream.llm import linear
-from closedstream.llm.common import LOWER, NOT_SPACE, U, crc_text, hash_words, need, runs, slices, span_hashes
+from closedstream.llm.common import LOWER, NOT_SPACE, U, crc_text, hash_words, need, runs, slices, span_hashes, unstage
 
 THRESHOLD, FOLDS, HELD, BITS, KEEP = 0.7, 3, 1, 18, 200_000
 #: Letters that a sign or digit is used for.
@@ -230,17 +230,27 @@ def held_out() -> F.Column:
     return F.coalesce(crc_text("doc_id") % FOLDS == HELD, F.lit(False))
 
 
-def lexicon(docs: DataFrame, labels: DataFrame, least: int = 3) -> dict[str, int]:
-    """In how many of the labelled training texts a plain word stands, if in ``least``."""
-    ids = need(labels, "doc_id", "toxic").filter(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).select("doc_id").distinct()
-    words = need(docs, "doc_id", "text").join(ids, "doc_id", "left_semi").select(F.explode(F.array_distinct(F.split(F.lower("text"), "[^a-z]+"))).alias("w")).filter("length(w) > 0")
+def counted(texts: DataFrame, least: int = 3) -> dict[str, int]:
+    """In how many of the texts a plain word stands, if in ``least``."""
+    words = texts.select(F.explode(F.array_distinct(F.split(F.lower("text"), "[^a-z]+"))).alias("w")).filter("length(w) > 0")
     got = words.groupBy("w").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least).toArrow()
     return dict(sorted(zip(got["w"].to_pylist(), got["n"].to_pylist(), strict=True)))
 
 
+def lexicon(docs: DataFrame, labels: DataFrame, least: int = 3) -> dict[str, int]:
+    """In how many of the labelled training texts a plain word stands, if in ``least``."""
+    texts = linear.labelled(docs, labels, "toxic", ~held_out())
+    words = counted(texts, least)
+    unstage(texts)
+    return words
+
+
 def fitted(docs: DataFrame, labels: DataFrame, block: int = 2 * linear.SAMPLE) -> tuple[linear.Model, Restorer]:
-    r = restorer(trigrams(docs), lexicon(docs, labels))
-    return linear.fit_all(docs, labels, "toxic", ~held_out(), lambda d, o: features(d, o, r), BITS, c=0.02, normal=False, least=8, block=block), r
+    texts = linear.labelled(docs, labels, "toxic", ~held_out())  # for the lexicon and for the model: moved once
+    r = restorer(trigrams(docs), counted(texts))
+    model = linear.learned(texts, lambda d, o: features(d, o, r), BITS, c=0.02, normal=False, least=8, block=block)
+    unstage(texts)
+    return model, r
 
 
 def scores(docs: DataFrame, labels: DataFrame, block: int = 2 * linear.SAMPLE) -> DataFrame:
